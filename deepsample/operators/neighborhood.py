@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from deepsample.functions.draws import SEED, draw_key
+from deepsample.plans.lineage import cut
 from deepsample.sources.hidden import HiddenSource, is_hit
 
 from . import neighbors
@@ -111,12 +112,8 @@ def costs(nets: DataFrame, source: HiddenSource, by: list[str] = [], delay_ms: f
     return filled.select(*by, "n_initial", "l_hits", direct.alias("direct"), "associated", (direct + F.col("associated")).alias("total_sample"), (F.col("n_initial") + F.col("probed")).alias("queries"), (direct * delay_ms).alias("cost_ms"))
 
 
-def expand_adaptive(draws: DataFrame, source: HiddenSource, eta0: float, policy: Adaptive, k: int, side: str = "upper", radius: int = 1, hit_status: str = "frozen") -> DataFrame:
-    """draws with networks under a limit that moves after every expansion (eta_level counts the steps).
-
-    Networks of all reachable levels are found at once; a fold over each run's few seeds then walks the levels. Draws
-    are judged by the first limit (hit_status "frozen"), or again by the limit in force ("current").
-    """
+def adaptive_levels(source: HiddenSource, eta0: float, policy: Adaptive, k: int, side: str = "upper", radius: int = 1) -> tuple[dict[int, float], DataFrame]:
+    """The limits that k expansions can reach, and the cells with hits at each of them, with their networks."""
     sign = 1 if side == "upper" else -1
     reach = range(-k, k + 1) if policy.step else range(1)
     allowed = [j for j in reach if policy.floor is None or sign * (eta0 + sign * j * policy.step) >= sign * policy.floor]
@@ -124,7 +121,18 @@ def expand_adaptive(draws: DataFrame, source: HiddenSource, eta0: float, policy:
     cells = source.cells(list(etas.values()), side)
     levels = F.array(*[F.struct(F.lit(j).alias("level"), *[F.col(f"{n}_{i}").alias(n) for n in ("hits", "hit_sum", "hit_max", "hit_min")]) for i, j in enumerate(etas)])
     active = cells.select(*source.cell_columns, *source.group_columns, F.inline(levels)).where("hits > 0")
-    found = neighbors.networks(source, active, radius, by=("level",))
+    return etas, cut(neighbors.networks(source, cut(active), radius, by=("level",)))
+
+
+def expand_adaptive(draws: DataFrame, source: HiddenSource, eta0: float, policy: Adaptive, k: int, side: str = "upper", radius: int = 1, hit_status: str = "frozen", levels: tuple[dict[int, float], DataFrame] | None = None) -> DataFrame:
+    """draws with networks under a limit that moves after every expansion (eta_level counts the steps).
+
+    Networks of all reachable levels are found at once; a fold over each run's few seeds then walks the levels. Draws
+    are judged by the first limit (hit_status "frozen"), or again by the limit in force ("current").
+    """
+    draws = cut(draws)  # at most the initial sample, and read several times below
+    sign = 1 if side == "upper" else -1
+    etas, found = levels if levels is not None else adaptive_levels(source, eta0, policy, k, side, radius)
     sums = found.groupBy("level", "network").agg(F.sum("hits").alias("cnt"), F.sum("hit_sum").alias("sum"), F.max("hit_max").alias("max"), F.min("hit_min").alias("min"))
     cols = source.cell_columns
     # A seed reaches the networks of its own cell and of the cells beside it; usually that is one network.
