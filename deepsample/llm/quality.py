@@ -24,7 +24,7 @@ common.by_value(__name__)
 #: Score from which a document is predicted good.
 CUT = 0.7
 #: Bounds of the training sample (labelled rows) and of the preference pairs drawn from it.
-MAX_LABELLED, MAX_PAIRS = 20_000, 200_000
+MAX_LABELLED, MAX_PAIRS = 20_000, 60_000
 RIDGE = 1e-3
 
 
