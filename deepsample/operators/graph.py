@@ -50,7 +50,8 @@ def _union_find(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             a, b = find(a), find(b)
             up[max(a, b)] = min(a, b)
     nodes = list(up)
-    yield pd.DataFrame({"node": nodes, "root": [find(x) for x in nodes]})
+    if nodes:
+        yield pd.DataFrame({"node": nodes, "root": [find(x) for x in nodes]})
 
 
 def closure(seeds: DataFrame, links: DataFrame, max_rounds: int = 200) -> tuple[DataFrame, bool]:

@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from deepsample.functions.draws import SEED, draw_key
+from deepsample.functions.draws import SEED, draw_key, global_rank
 from deepsample.plans.lineage import cut
 from deepsample.sources.hidden import HiddenSource, is_hit
 
@@ -72,7 +72,10 @@ def initial(source: HiddenSource, k: int | None, n: int | None, eta, seed: int =
         last = first.groupBy(*by).agg(F.max(F.struct("draw_key", "key")).alias("last"), F.count(F.lit(1)).alias("l_k"))
         joined = base.join(last, by, "left") if by else base.join(F.broadcast(last))  # one row
         base = joined.where((F.coalesce("l_k", F.lit(0)) < k) | (F.struct("draw_key", "key") <= F.col("last"))).drop("last", "l_k")
-    numbered = base.withColumn("draw_no", F.row_number().over(order))
+    if n is None and not by:  # with fewer than k hits this is the whole table: no window over one partition
+        numbered = global_rank(base, F.col("draw_key"), ["draw_key", "key"], "draw_no").withColumn("draw_no", F.col("draw_no").cast("int"))
+    else:
+        numbered = base.withColumn("draw_no", F.row_number().over(order))
     counts = numbered.groupBy(*by).agg(F.count_if("hit").alias("l"), F.count(F.lit(1)).alias("size"))
     out = numbered.join(counts, by) if by else numbered.crossJoin(F.broadcast(counts))
     return out.withColumn("stop_rule", F.when(F.col("l") == (k if k is not None else -1), "hits").otherwise("cap"))
