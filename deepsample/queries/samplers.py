@@ -280,11 +280,11 @@ nets as (select d.draw_no, d.key, d.y::double as y, d.hit, d.cell, case when hit
   case when hit then net_max else d.y::double end as net_max, case when hit then net_min else d.y::double end as net_min, cell_hits, net_cells, l, size, case when l = {k if k else -1} then 'hits' else 'cap' end as stop_rule from d left join net n using (cell), r)"""
 
 
-@query(f"with recursive {_networks_sql(S5, 'a1', ETA['skew5'])} select cell, network, cell_hits, net_cnt, net_sum, net_max, net_min, net_cells from net")
+@query(f"with recursive {_networks_sql(S5, 'a1', ETA['skew5'])} select cell, network, cell_hits, net_cnt, round(net_sum, 4) as net_sum, net_max, net_min, net_cells from net")
 def cluster_networks(spark, sf_dir):
     s = _sources(spark, sf_dir)["skew5"]
     n = neighborhood.labelled_cells(s, ETA["skew5"])
-    return n.select(F.col("in_a1").alias("cell"), "network", "cell_hits", "net_cnt", *[F.col(c).cast("double").alias(c) for c in ("net_sum", "net_max", "net_min")], "net_cells")
+    return n.select(F.col("in_a1").alias("cell"), "network", "cell_hits", "net_cnt", F.round(F.col("net_sum").cast("double"), 4).alias("net_sum"), *[F.col(c).cast("double").alias(c) for c in ("net_max", "net_min")], "net_cells")
 
 
 @query(_nets_sql(fx.sales_sql(), "n_orders", ETA["sales"], 60, None) + ", t as (select distinct network, net_cnt, net_sum from nets), c as (select count(*) as n from v) select 'avg' as agg, round(sum(net_sum / (1 - (select product(greatest(0, c.n - net_cnt - i)::double / (c.n - i)) from range(60) g(i)))) / any_value(c.n), 6) as estimate from t, c")

@@ -188,10 +188,10 @@ def click_purchases(spark, sf_dir):
     return windows.follow_ups(e.where("event_type = 'click'"), e.where("event_type = 'purchase'")).select("user_a", "id_a", "id_b")
 
 
-@query(f"select lang, source, count(*) as cnt, max(upper(substr(text, 1, 8))) as head, sum(len(string_split(text, ' ')))::bigint as words, count(*) filter (regexp_matches(text, '[0-9]')) as with_digits, max({key_sql(SEED, 'x', 'doc_id')}) as top_key from documents group by all")
+@query(f"select lang, source, count(*) as cnt, max(upper(substr(source, 1, 3)) || substr(text, 1, 8)) as head, sum(len(string_split(text, ' ')))::bigint as words, count(*) filter (regexp_matches(text, '[0-9]')) as with_digits, max({key_sql(SEED, 'x', 'doc_id')}) as top_key from documents group by all")
 def text_report(spark, sf_dir):
     d = load(spark, sf_dir, "documents", ["doc_id", "text", "lang", "source"])
-    return d.groupBy("lang", "source").agg(F.count(F.lit(1)).alias("cnt"), F.max(F.upper(F.substring("text", 1, 8))).alias("head"), F.sum(F.size(F.split("text", " "))).alias("words"), F.count_if(F.col("text").rlike("[0-9]")).alias("with_digits"), F.max(draw_key(SEED, "x", "doc_id")).alias("top_key"))
+    return d.groupBy("lang", "source").agg(F.count(F.lit(1)).alias("cnt"), F.max(F.concat(F.upper(F.substring("source", 1, 3)), F.substring("text", 1, 8))).alias("head"), F.sum(F.size(F.split("text", " "))).alias("words"), F.count_if(F.col("text").rlike("[0-9]")).alias("with_digits"), F.max(draw_key(SEED, "x", "doc_id")).alias("top_key"))
 
 
 @query()
