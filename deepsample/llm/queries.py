@@ -36,7 +36,7 @@ def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = fresh_path(spark, "token-files")
-    tokenfile.write(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.PATTERN, path)
+    tokenfile.write(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), path)
     return tokenfile.checksums(spark, path)
 
 
