@@ -2,14 +2,19 @@
 
 from __future__ import annotations
 
+import sys
 from collections.abc import Iterator
 
 import pandas as pd
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from deepsample.plans.lineage import cut
 
+# Shipped with the task: executors need no copy of this package.
+cloudpickle.register_pickle_by_value(sys.modules[__name__])
+
 #: Up to so many links the components are found in one task; a count decides.
 ONE_TASK_LINKS = 200_000
 

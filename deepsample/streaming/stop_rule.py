@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
+import sys
 from collections.abc import Iterator
 
 import pandas as pd
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
+# Shipped with the task: executors need no copy of this package.
+cloudpickle.register_pickle_by_value(sys.modules[__name__])
+
 OUTPUT = "key string, stop_rule string, l long, size long, estimate double, max_value double"
 _STATE = "l long, size long, hit_sum double, rest_sum double, max_value double, done boolean"
 

@@ -152,3 +152,43 @@ def test_stop_rule_on_a_stream(spark, event_files):
                 break
         assert (got[key].l, got[key].size) == (l, size) and got[key].estimate == pytest.approx(rule.estimate(l, size, hit, rest))
     assert len(got) == 5
+
+
+def test_sql_functions(spark, sf):
+    from deepsample.functions.draws import draw_key
+    from deepsample.operators import estimators, subspace
+    from deepsample.plans import functions_sql
+
+    functions_sql.register(spark)
+    s = fx.skew_source(spark, sf, 5, ("a6",))
+    parts = subspace.partition(s, 10)
+    parts.createOrReplaceTempView("parts")
+    assert spark.sql("select max(abs(draw_key('42', 'record', cast(key as string)) - u)) from (select *, 0D as u from parts)").first()[0] <= 1
+    parts.withColumn("u", draw_key(42, "record", "key")).withColumn("v", F.expr("draw_key('42', 'record', cast(key as string))")).createOrReplaceTempView("keyed")
+    assert spark.sql("select count(*) from keyed where u <> v").first()[0] == 0
+    got = spark.sql("select * from two_phase(table(select subspace, key, cast(y as double) as y, u from keyed) partition by subspace order by (u, key), 5, 5, 695D)")
+    want = subspace.sample(parts, subspace.choose(parts, fraction=1.0), 5, 5, 695.0).select("subspace", "rn", "key", F.col("y").cast("double"), "hit", "phase")
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+    chosen = subspace.choose(parts, fraction=1.0)
+    sample = subspace.sample(parts, chosen, 5, 5, 695.0)
+    groups = subspace.groups(sample, subspace.sizes(parts, chosen))
+    sample.select("subspace", F.col("y").cast("double").alias("y"), "hit").join(groups.select("subspace", "n_i", "n2"), "subspace").createOrReplaceTempView("sampled")
+    by_pairs = {r.subspace: r.t for r in spark.sql("select subspace, pair_total(y, hit, n_i, n2) as t from sampled group by subspace").collect()}
+    for r in estimators.est_subspace_total(groups).collect():
+        assert by_pairs[r.subspace] == pytest.approx(r.total)
+
+
+def test_remaining_measures(spark, sf):
+    from deepsample.operators import estimators
+
+    a = spark.createDataFrame([(1, 100.0, 0.10), (2, 80.0, 0.20)], "run int, direct double, aer double")
+    b = spark.createDataFrame([(1, 65.0, 0.15), (2, 80.0, 0.10)], "run int, direct double, aer double")
+    got = {r.run: (round(r.saving, 6), round(r.aer_change, 6)) for r in measures.tradeoff(a, b, ["run"]).collect()}
+    assert got == {1: (0.35, 0.05), 2: (0.0, -0.1)}
+    assert spark.range(1).select(measures.factor(F.lit(0.4), F.lit(0.1)), measures.factor(F.lit(0.4), F.lit(0.0))).first()[:] == (4.0, None)
+    est = spark.createDataFrame([(float(x),) for x in (9, 10, 11)], "estimate double")
+    r = estimators.interval(est).first()
+    assert r.mean == 10 and r.low == pytest.approx(10 - 1.959964 / 3**0.5, abs=1e-4)
+    s = fx.skew_source(spark, sf, 3)
+    assert measures.npe(s, kind="ms").first()[0] > 0 and measures.quantile_of(s, 1e12).first()[0] == 1.0
+    assert measures.variance(est.withColumn("m", F.lit(1)), ["m"]).first().variance == 1.0
