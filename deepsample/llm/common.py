@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import shutil
 import sys
 import tempfile
@@ -106,3 +107,11 @@ def without_nulls(schema: T.StructType) -> T.StructType:
 
 def texts_as_bytes(column: pa.Array) -> list[bytes | None]:
     return column.cast(pa.large_binary() if pa.types.is_large_string(column.type) else pa.binary()).to_pylist()
+
+
+def release_memory() -> None:
+    """Give what Arrow and the C library hold but do not use back to the system: workers live long and stand side by side."""
+    pa.default_memory_pool().release_unused()
+    libc = ctypes.CDLL(None)  # the C library of this process
+    if hasattr(libc, "malloc_trim"):
+        libc.malloc_trim(0)

@@ -13,6 +13,7 @@ other in the order of their texts.
 
 from __future__ import annotations
 
+import os
 import zlib
 from collections.abc import Iterator
 from itertools import chain
@@ -30,7 +31,7 @@ common.by_value(__name__)
 
 END_ID = 2
 #: Distinct words whose ids each Python process keeps.
-MAX_KEPT, RUN = 300_000, 256
+MAX_KEPT, RUN = 250_000, 256
 #: Stands for the id of a word that cannot be told from the white space around it.
 UNSPLIT = -1
 ROW_GROUP, PAGE, PAGE_ROWS = 32 << 20, 1 << 20, 4096
@@ -54,6 +55,7 @@ class Encoder:
     """
 
     def __init__(self, vocabulary: str):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core; threads would each keep memory of their own
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(vocabulary)
@@ -124,7 +126,7 @@ class Encoder:
         return ids, ends
 
 
-def joined(batches: Iterator[pa.RecordBatch], rows: int = 2048, size: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+def joined(batches: Iterator[pa.RecordBatch], rows: int = 2048, size: int = 3 << 20) -> Iterator[pa.RecordBatch]:
     """Batches put together up to so many rows and bytes: the more words a batch holds, the fewer of them are new."""
     held = []
     for batch in batches:
@@ -153,7 +155,8 @@ def write(docs: DataFrame, vocabulary: str, path: str) -> None:
                 ["shard", "pos", "doc_id", "before", "n_tokens", "ids"],
             )
             pos, before = pos + len(n), before + int(n.sum())
-            pa.default_memory_pool().release_unused()
+            del ids, lists  # before the next batch is encoded
+            common.release_memory()
 
     common.map_stream(dealt, per_task, FILE_SCHEMA).write.options(**WRITE_OPTIONS).parquet(path)
 
