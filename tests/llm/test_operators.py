@@ -253,7 +253,8 @@ def test_token_files(spark, documents, odd, tmp_path):
     assert sorted(r.doc_id for r in some.collect()) == [5, 6, 7] and "PushedFilters: [IsNotNull(doc_id), GreaterThanOrEqual(doc_id,5)" in some._jdf.queryExecution().executedPlan().toString()
     file = next((tmp_path / "d").glob("part-*.parquet"))
     columns = [pq.ParquetFile(file).metadata.row_group(0).column(i) for i in range(6)]
-    assert any("DELTA_BINARY_PACKED" in e for e in columns[5].encodings) and columns[2].has_column_index
+    assert any("DICTIONARY" in e for e in columns[5].encodings)
+    assert all("DELTA_BINARY_PACKED" in columns[i].encodings and columns[i].has_column_index for i in (1, 2, 3))
     tokenfile.write(odd.limit(0), _tokenizer_assets.path("byte_bpe_50k.json"), str(tmp_path / "e"))
     assert tokenfile.checksums(spark, str(tmp_path / "e")).count() == 0
 
