@@ -1,11 +1,11 @@
 """Approximate nearest neighbours by inner product: adaptive dimension scan inside probed lists.
 
 Vectors are rotated by one random orthogonal matrix and dealt to lists around centroids fitted on a bounded sample;
-a list is stored in chunks whose rotated dimensions lie in column blocks, with the norm of what follows each block.
-After a random rotation the unread part of an inner product is close to normal with deviation |q_rest| |x_rest| / sqrt(unread
-dimensions); a candidate whose partial product plus SIGMAS such deviations stays below the query's k-th best so far in
-that chunk is abandoned. Survivors are scored in double precision on the original vectors, and the best k of
-all chunks are kept by (score descending, vec_id).
+a list is stored in chunks whose rotated dimensions are scanned in column blocks. After a random rotation the first d of D
+dimensions of two vectors with product s show d/D of s, within a deviation of sqrt(d/D (1 - d/D) (|q|^2 |x|^2 + s^2) / D). A candidate
+that shows less than the query's k-th best so far in that chunk would, by more than SIGMAS deviations, is abandoned: near copies
+and unrelated vectors are judged by the same test. Survivors are scored in double precision on the original vectors, and
+the best k of all chunks are kept by (score descending, vec_id).
 
 The number of lists to probe is calibrated on the sample for TARGET recall. Every row is indexed. Chunks and the queries
 of a list are both split to bounded sizes, so a list with a third of all rows is many units of work.
@@ -33,7 +33,9 @@ K, STRIDE = 20, 20
 #: Bounds of the fit: floats in the sample, rows in it, lists, calibration queries.
 SAMPLE_FLOATS, SAMPLE_ROWS, MAX_LISTS, CALIBRATION = 1 << 21, 16_384, 1024, 256
 LIST_ROWS, CHUNK_ROWS, QUERY_ROWS = 2048, 4096, 256
-BLOCK_DIMS, SIGMAS, WARM, TARGET = 16, 3.0, 256, 0.97
+BLOCK_DIMS, SIGMAS, WARM, TARGET = 16, 2.5, 256, 0.985
+#: Candidates that a task holds before it sends them on.
+MAX_HELD = 400_000
 
 
 class Index:
@@ -46,8 +48,9 @@ class Index:
         return np.argmax(x @ self.centroids.T - 0.5 * (self.centroids**2).sum(1), axis=1)
 
     def order(self, q: np.ndarray) -> np.ndarray:
-        """All lists for each query, most promising first: centroid product plus what its spread may add."""
+        """All lists for each query: its own, where its near copies are, then by centroid product plus what the spread may add."""
         hope = q @ self.centroids.T + np.linalg.norm(q, axis=1)[:, None] * self.spread
+        hope[np.arange(len(q)), self.nearest(q)] = np.inf
         return np.argsort(-hope, axis=1, kind="stable")
 
 
@@ -126,6 +129,20 @@ def _packed(ordered: DataFrame, dims: int, most: int, ids: str) -> DataFrame:
     return common.map_stream(ordered.select("list", "chunk", ids, "v"), per_task, "list int, chunk int, part int, ids binary, data binary")
 
 
+def best_of(q: np.ndarray, ids: np.ndarray, score: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The k best ids of each q; an id that repeats counts once, with its best score."""
+    order = np.lexsort((-score, ids, q))
+    q, ids, score = q[order], ids[order], score[order]
+    new = np.ones(len(q), bool)
+    new[1:] = (q[1:] != q[:-1]) | (ids[1:] != ids[:-1])
+    q, ids, score = q[new], ids[new], score[new]
+    order = np.lexsort((ids, -score, q))
+    q, ids, score = q[order], ids[order], score[order]
+    begin = np.flatnonzero(np.concatenate([[True], q[1:] != q[:-1]])) if len(q) else np.zeros(0, np.int64)
+    rank = np.arange(len(q)) - np.repeat(begin, np.diff(np.append(begin, len(q))))
+    return q[rank < k], ids[rank < k], score[rank < k]
+
+
 def scan(q_ids, q, x_ids, x, rotation, k: int = K) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """The best k of x for each q, found by the adaptive scan: (query number, vec_id, score)."""
     dims = q.shape[1]
@@ -133,12 +150,8 @@ def scan(q_ids, q, x_ids, x, rotation, k: int = K) -> tuple[np.ndarray, np.ndarr
     rq, rx = q @ rotation, x @ rotation
     blocks = [np.ascontiguousarray(rx[:, a:b].T) for a, b in zip(cuts, cuts[1:])]
 
-    def rest(m):
-        tail = np.cumsum((m**2)[:, ::-1], axis=1)[:, ::-1]
-        return [np.sqrt(tail[:, c]) for c in cuts[1:-1]]
-
-    q_rest, x_rest = rest(rq), rest(rx)
-    slack = 1e-9 * np.linalg.norm(q, axis=1) * np.linalg.norm(x, axis=1).max()
+    q2, x2 = (q**2).sum(axis=1), (x**2).sum(axis=1)
+    slack = 1e-9 * np.sqrt(q2 * x2.max())
     # The first candidates are read in full and give each query a first k-th best.
     warm = min(len(x), WARM)
     products = rq @ rx[:warm].T
@@ -148,10 +161,15 @@ def scan(q_ids, q, x_ids, x, rotation, k: int = K) -> tuple[np.ndarray, np.ndarr
         floor = np.partition(products, warm - k - 1, axis=1)[:, warm - k - 1]  # own rows excluded, one spare for them
     else:
         floor = np.full(len(q), -np.inf)
+
+    def least(read, f, norms2):
+        """What a candidate that reaches f would show at least after `read` dimensions, but for SIGMAS deviations."""
+        share = read / dims
+        return share * f - SIGMAS * np.sqrt(share * (1 - share) * (norms2 + f**2) / dims)
+
     partial = rq[:, cuts[0] : cuts[1]] @ blocks[0]
     if len(blocks) > 1:
-        deviation = SIGMAS / np.sqrt(dims - cuts[1])
-        qi, xi = np.nonzero(partial + deviation * q_rest[0][:, None] * x_rest[0][None, :] >= (floor - slack)[:, None])
+        qi, xi = np.nonzero(partial >= least(cuts[1], floor[:, None], q2[:, None] * x2[None, :]))
         got = partial[qi, xi]
         for number in range(1, len(blocks)):
             a, b = cuts[number], cuts[number + 1]
@@ -159,25 +177,14 @@ def scan(q_ids, q, x_ids, x, rotation, k: int = K) -> tuple[np.ndarray, np.ndarr
                 got = got + (rq[:, a:b] @ blocks[number])[qi, xi]
             else:
                 got = got + np.einsum("ij,ij->i", rq[qi, a:b], rx[xi, a:b])
-            bound = got
-            if number < len(blocks) - 1:
-                bound = got + SIGMAS / np.sqrt(dims - b) * q_rest[number][qi] * x_rest[number][xi]
-            stay = bound >= (floor - slack)[qi]
+            stay = got >= (least(b, floor[qi], q2[qi] * x2[xi]) if b < dims else (floor - slack)[qi])
             qi, xi, got = qi[stay], xi[stay], got[stay]
     else:
         qi, xi = np.nonzero(partial >= (floor - slack)[:, None])
     other = q_ids[qi] != x_ids[xi]
     qi, xi = qi[other], xi[other]
     score = np.concatenate([(q[qi[s : s + 65536]] * x[xi[s : s + 65536]]).sum(axis=1) for s in range(0, len(qi), 65536)] or [np.zeros(0)])
-    order = np.lexsort((x_ids[xi], -score, qi))
-    qi, ids, score = qi[order], x_ids[xi][order], score[order]
-    if repeats:  # repeated ids count once, with their best score
-        _, first = np.unique(np.stack([qi, ids]), axis=1, return_index=True)
-        first.sort()
-        qi, ids, score = qi[first], ids[first], score[first]
-    begin = np.searchsorted(qi, np.arange(len(q)))
-    best = np.arange(len(qi)) - begin[qi] < k
-    return qi[best], ids[best], score[best]
+    return best_of(qi, x_ids[xi], score, k)
 
 
 def search(table: DataFrame, k: int = K, stride: int = STRIDE, list_rows: int = LIST_ROWS) -> DataFrame:
@@ -222,14 +229,32 @@ def search(table: DataFrame, k: int = K, stride: int = STRIDE, list_rows: int =
     pairs = sent.join(chunks, ["list", "chunk"]).select("q_ids", "q", "ids", "data")
 
     def per_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        # A query's candidates from the chunks of one task meet here, before they are sent on.
+        held, n_held = [], 0
+
+        def merged():
+            return best_of(*(np.concatenate([h[i] for h in held]) for i in range(3)), k)
+
+        def packed(best):
+            return pa.RecordBatch.from_arrays([pa.array(c) for c in best], ["query_id", "vec_id", "score"])
+
         for batch in batches:
             for row in range(batch.num_rows):
                 q_ids, q, ids, x = (np.frombuffer(batch.column(c)[row].as_buffer(), d) for c, d in enumerate((np.int64, np.float64, np.int64, np.float64)))
                 qi, near, score = scan(q_ids, q.reshape(-1, dims), ids, x.reshape(-1, dims), index.rotation, k)
-                yield pa.RecordBatch.from_arrays([pa.array(q_ids[qi]), pa.array(near), pa.array(score)], ["query_id", "vec_id", "score"])
+                held.append((q_ids[qi], near, score))
+                n_held += len(qi)
+                if n_held > MAX_HELD:
+                    held = [merged()]
+                    n_held = len(held[0][0])
+                    if n_held > MAX_HELD // 2:
+                        yield packed(held[0])
+                        held, n_held = [], 0
+        if n_held:
+            yield packed(merged())
 
     found = common.map_stream(pairs, per_task, "query_id long, vec_id long, score double")
-    # A repeated vec_id can lie in several parts of one chunk only, as chunks are cut by its hash; equal vectors lie in one list.
+    # A vec_id that repeats with other vectors can come from several lists.
     once = found.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
     ranked = once.select("query_id", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")).alias("rank"), "vec_id", "score")
     return ranked.where(F.col("rank") <= k)
