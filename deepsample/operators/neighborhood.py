@@ -81,6 +81,16 @@ def initial(source: HiddenSource, k: int | None, n: int | None, eta, seed: int =
     return out.withColumn("stop_rule", F.when(F.col("l") == (k if k is not None else -1), "hits").otherwise("cap"))
 
 
+def initial_from_walks(source: HiddenSource, accepted: DataFrame, k: int | None, n: int | None, eta, side: str = "upper") -> DataFrame:
+    """The same draws taken from accepted drill-down walks, in walk order (a frame of as many rows as walks)."""
+    order = Window.orderBy("walk")
+    drawn = source.frame().join(F.broadcast(accepted.select("walk", "key")), "key").withColumn("draw_no", F.row_number().over(order)).withColumn("hit", is_hit(F.col("y"), eta, side))
+    before = F.coalesce(F.sum(F.col("hit").cast("int")).over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    kept = drawn.withColumn("__before", before).where((F.col("draw_no") <= (n if n is not None else 1 << 30)) & (F.col("__before") < (k if k is not None else 1 << 30))).drop("__before")
+    counts = kept.agg(F.count_if("hit").alias("l"), F.count(F.lit(1)).alias("size"))
+    return kept.crossJoin(F.broadcast(counts)).withColumn("stop_rule", F.when(F.col("l") == (k if k is not None else -1), "hits").otherwise("cap"))
+
+
 def labelled_cells(source: HiddenSource, eta, side: str = "upper", radius: int = 1) -> DataFrame:
     """Cells with hits and the sums of the network each belongs to."""
     cells = source.cells([eta], side).where("hits_0 > 0")
@@ -98,6 +108,23 @@ def expand(draws: DataFrame, source: HiddenSource, eta, side: str = "upper", rad
     return joined.withColumns({c: F.when(alone, v).otherwise(F.col(c)) for c, v in own.items()}).withColumn("eta_level", F.lit(0))
 
 
+def examined(nets: DataFrame, source: HiddenSource, labelled: DataFrame, radius: int = 1) -> DataFrame:
+    """examined, max, min over all records looked at in the expansion: those of the networks' cells and of the cells beside them.
+
+    Records that were examined but did not join the sample count here; they can still hold an extreme.
+    """
+    cols = source.cell_columns
+    reached = labelled.join(nets.where("hit").select("network").distinct(), "network", "left_semi")
+    beside = reached.select(F.explode(neighbors.numeric_keys(source, radius)).alias("k")).select("k.*")
+    cells = source.cells()
+    for a in source.inputs:
+        if a.kind == "categorical":
+            on = [a.group, *[c for c in cols if c != a.cell]]
+            grouped = reached.select(*cols).join(cells.select(*cols, *source.group_columns), cols).select(*on).distinct()
+            beside = beside.unionByName(cells.join(grouped, on, "left_semi").select(*cols))
+    return cells.join(beside.distinct(), cols, "left_semi").agg(F.sum("cnt").alias("examined"), F.max("max_y").cast("double").alias("max"), F.min("min_y").cast("double").alias("min"))
+
+
 def costs(nets: DataFrame, source: HiddenSource, by: list[str] = [], delay_ms: float = 250.0) -> DataFrame:  # noqa: B006
     """direct, associated, total, queries, cost_ms of a run.
 

@@ -359,6 +359,26 @@ def neighborhood_lower(spark, sf_dir):
     return nets.agg(F.min(F.col("net_min").cast("double")).alias("min")).crossJoin(estimators.est_combined(nets, K)).select("min", r6("estimate", "avg"))
 
 
+@query(
+    _nets_sql(fx.DOCS_SQL, "n_lines", ETA["docs"], 80, K)
+    + """, rc as (select distinct t.cell from (select distinct network from nets where hit) n join net t using (network)), nb as (select distinct cell + d as cell from rc, (values (-1), (0), (1)) x(d)),
+al as (select cell, count(*) as cnt, max(y)::double as mx, min(y)::double as mn from v group by cell) select sum(cnt)::bigint as examined, max(mx) as max, min(mn) as min from al join nb using (cell)"""
+)
+def neighborhood_examined(spark, sf_dir):
+    """Extremes over all records that the expansion looked at, and their number."""
+    s, nets = _nets(spark, sf_dir, "docs", K, 80)
+    return neighborhood.examined(nets, s, neighborhood.labelled_cells(s, ETA["docs"]))
+
+
+@query()
+def neighborhood_from_walks(spark, sf_dir):
+    """Initial draws by real walks in place of ideal ones."""
+    s = HiddenSource(fx.events(spark, sf_dir), (InputAttr("event_type", "categorical"), InputAttr("hour"), InputAttr("day")), page_size=PAGE)
+    accepted = drilldown.reject(drilldown.walks(s, 2000))
+    nets = neighborhood.expand(neighborhood.initial_from_walks(s, accepted, K, 200, ETA["events"]), s, ETA["events"])
+    return estimators.est_combined(nets, K).select("agg", r6("estimate", "estimate"))
+
+
 ADAPTIVE = neighborhood.Adaptive(step=30.0, lower=2, upper=20)
 
 

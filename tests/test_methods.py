@@ -183,6 +183,23 @@ def test_walks_reach_records_uniformly_after_rejection(spark):
     assert drilldown.reject(drilldown.walks(s, 20_000, order="random")).select("key").distinct().count() == 7
 
 
+def test_draws_from_walks_keep_the_stop_rule(spark, sf):
+    s = HiddenSource(fx.events(spark, sf), (InputAttr("event_type", "categorical"), InputAttr("hour")), page_size=10)
+    accepted = drilldown.reject(drilldown.walks(s, 3000))
+    order = [r.key for r in accepted.orderBy("walk").collect()]
+    values = {r.key: float(r.y) for r in s.frame().collect()}
+    for k, n in ((2, None), (None, 5), (2, 5)):
+        want, hits = [], 0
+        for key in order:
+            if (n and len(want) == n) or (k and hits == k):
+                break
+            want.append(key)
+            hits += values[key] > 60
+        got = neighborhood.initial_from_walks(s, accepted, k, n, 60.0).orderBy("draw_no").collect()
+        assert [r.key for r in got] == want and (not got or got[0].l == hits)
+    assert QUERIES["neighborhood_from_walks"](spark, sf).count() == 1
+
+
 def test_budget_and_caps(spark, sf):
     assert Budget(limit_ms=1000, price_ms=250).queries() == 4
     probes = spark.range(10).withColumnRenamed("id", "probe_id")
