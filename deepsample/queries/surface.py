@@ -64,7 +64,7 @@ _DAY = "(epoch(o_orderdate) / 86400)"
 @query(f"select a.o_orderkey as a, b.o_orderkey as b from orders a join orders b on a.o_custkey = b.o_custkey and a.o_orderkey < b.o_orderkey and abs({_DAY.replace('o_orderdate', 'a.o_orderdate')} - {_DAY.replace('o_orderdate', 'b.o_orderdate')}) <= 10")
 def range_join_orders(spark, sf_dir):
     """Orders of one customer within ten days of each other."""
-    o = load(spark, sf_dir, "orders", ["o_orderkey", "o_custkey", "o_orderdate"]).select(F.col("o_custkey").alias("c"), "o_orderkey", (F.unix_seconds(F.col("o_orderdate").cast("timestamp")) / 86400).alias("d"))
+    o = load(spark, sf_dir, "orders", ["o_orderkey", "o_custkey", "o_orderdate"]).select(F.col("o_custkey").alias("c"), "o_orderkey", F.unix_date(F.to_date("o_orderdate")).cast("double").alias("d"))
     a, b = o.select("c", F.col("o_orderkey").alias("a"), F.col("d").alias("da")), o.select("c", F.col("o_orderkey").alias("b"), F.col("d").alias("db"))
     return joins.range_join(a, b, "da", "db", 10.0, ["c"]).where("a < b").select("a", "b")
 
