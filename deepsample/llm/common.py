@@ -83,6 +83,7 @@ def map_batches(df: DataFrame, per_batch: Callable[[pa.RecordBatch], pa.RecordBa
         for batch in batches:
             if batch.num_rows:
                 yield per_batch(batch)
+        release_memory()
 
     return df.mapInArrow(run, schema)
 
