@@ -130,10 +130,13 @@ def train(docs: DataFrame, max_training: int = MAX_TRAINING, max_grams: int = MA
 def predict(docs: DataFrame, filters: Filters) -> DataFrame:
     """doc_id, held_out, lang_pred, score of every row of docs."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out("doc_id").alias("held_out"), F.col("text").cast("string").alias("text"))
-    sent = docs.sparkSession.sparkContext.broadcast(filters)  # at most MAX_GRAMS * SLOTS_A_GRAM * 2 slots
+    # At most MAX_GRAMS * SLOTS_A_GRAM * 2 slots. Plain values are sent, as executors may lack this package.
+    sent = docs.sparkSession.sparkContext.broadcast(vars(filters))
 
     def per_batch(batch: pa.RecordBatch) -> pa.RecordBatch:
-        got = [sent.value.predict(t) for t in batch.column(2).to_pylist()]
+        known = Filters.__new__(Filters)
+        vars(known).update(sent.value)
+        got = [known.predict(t) for t in batch.column(2).to_pylist()]
         return pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
 
     return common.map_batches(rows, per_batch, "doc_id long, held_out boolean, lang_pred string, score double")
