@@ -223,12 +223,12 @@ def near_dups(docs: DataFrame) -> DataFrame:
     return assign(docs).select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame) -> DataFrame:
-    """One document of each component: that with the least doc_id.
+def keep_one(docs: DataFrame, assigned: DataFrame | None = None) -> DataFrame:
+    """One document of each component (of assigned, or else of assign(docs)): that with the least doc_id.
 
     Rows without doc_id cannot be named and are kept; rows that repeat a doc_id count as one document.
     """
-    found = common.materialize(assign(docs), "components")
+    found = common.materialize(assign(docs) if assigned is None else assigned, "components")
     gone = found.where("doc_id <> component_id").select(F.col("doc_id").alias("__gone")).distinct()
     kept = docs.join(gone, F.col("doc_id") == F.col("__gone"), "left_anti")
     repeated = common.materialize(found.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").select(F.col("doc_id").alias("__twice")), "repeated-ids")

@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 import corpus_pipeline
-from deepsample.llm import ann, bpe, chat, common, decontaminate, html, langid, linededup, quality, simhash, tokenfile
+from deepsample.llm import ann, bpe, chat, common, decontaminate, html, langid, linededup, quality, shingledup, simhash, tokenfile
 from deepsample.llm.queries import ORACLES, QUERIES
 
 VOCABULARY, PATTERN = _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN
@@ -347,6 +347,58 @@ def test_chat_in_small_parts(spark, sf, monkeypatch):
     assert sorted(map(tuple, chat.digests(parts, VOCABULARY, PATTERN).collect())) == want
 
 
+# near copies of the pipeline --------------------------------------------------------------------------------------
+def _similar_components(texts):
+    """Components of Jaccard >= 0.8 over five-word shingles, by comparing all pairs that share one."""
+    sets, at, up = {}, {}, {}
+    for i, t in texts.items():
+        w = (t or "").encode().lower().split()
+        sets[i] = {b" ".join(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else {None}
+
+    def find(i):
+        while up.setdefault(i, i) != i:
+            i = up[i]
+        return i
+
+    for i in sorted(sets):
+        find(i)
+        for m in {m for s in sets[i] for m in at.get(s, ())}:
+            a, b = find(i), find(m)
+            if a != b and 5 * len(sets[i] & sets[m]) >= 4 * len(sets[i] | sets[m]):
+                up[max(a, b)] = min(a, b)
+        for s in sets[i]:
+            at.setdefault(s, []).append(i)
+    return {i: find(i) for i in sets}
+
+
+@pytest.mark.parametrize("pairs_a_row,few", [(shingledup.PAIRS_A_ROW, shingledup.FEW_LINKS), (0, 3)])
+def test_near_copies_equal_brute_force(spark, sf, monkeypatch, pairs_a_row, few):
+    monkeypatch.setattr(shingledup, "FEW_LINKS", few)
+    monkeypatch.setattr(shingledup.links, "__defaults__", (pairs_a_row,))
+    rng = np.random.default_rng(4)
+    texts = {r.doc_id: r.text for r in common.table(spark, sf, "documents").collect()}
+    base = [f"w{i}" for i in range(200)]
+    for i in range(40):  # a group of near copies on both sides of 0.8
+        words = list(base)
+        for at in rng.choice(200, rng.integers(1, 10), replace=False):
+            words[at] = f"x{rng.integers(1000)}"
+        texts[10_000 + i] = " ".join(words)
+    texts |= {20_000: None, 20_001: "  ", 20_002: "One two", 20_003: "one  two", 20_004: "one two three"}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    want = _similar_components(texts)
+    assert {r.doc_id: r.component_id for r in shingledup.assign(docs).collect()} == want
+    assert len(set(want.values())) < len(set(_components({i: _plain_fingerprint(t) for i, t in texts.items()}).values()))
+
+
+def test_pipeline_drops_near_copies(spark, sf):
+    words = [f"w{i}" for i in range(100)]
+    near, far = words[:50] + ["other"] + words[51:], words[:10] + ["a"] + words[11:50] + ["b"] + words[51:90] + ["c"] + words[91:]
+    rows = [(1, " ".join(words)), (2, " ".join(near)), (3, " ".join(far))]  # 91 of 101 shingles shared with 1, 81 of 111
+    got = dict(corpus_pipeline.STAGES)["simhash_near_dedup"](spark, spark.createDataFrame(rows, "doc_id long, text string"), sf)
+    assert sorted(r.doc_id for r in got.collect()) == [1, 3]
+    assert shingledup.keep_one(got.limit(0)).count() == 0
+
+
 # pipeline ---------------------------------------------------------------------------------------------------------
 def test_pipeline_equals_its_stages_by_brute_force(spark, sf, documents):
     stages = dict(corpus_pipeline.STAGES)
