@@ -96,7 +96,7 @@ class Filters:
 def train(docs: DataFrame, max_training: int = MAX_TRAINING, max_grams: int = MAX_GRAMS) -> Filters:
     """Count n-grams over at most max_training labelled documents outside the held-out fold, taken by the hash of their id."""
     usable = docs.where(F.col("doc_id").isNotNull() & F.col("lang").isNotNull() & ~held_out("doc_id"))
-    chosen = usable.select(F.col("doc_id").alias("__id")).orderBy(F.xxhash64("__id"), "__id").limit(max_training).distinct()
+    chosen = usable.select(F.col("doc_id").alias("__id")).distinct().orderBy(F.xxhash64("__id"), "__id").limit(max_training)
     # Bounded by max_training, so safe to broadcast.
     rows = usable.join(F.broadcast(chosen), F.col("doc_id") == F.col("__id"), "left_semi").select(F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text"))
 

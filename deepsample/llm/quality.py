@@ -7,7 +7,8 @@ the threshold lands on `CUT`.
 
 Defined cases: a null or empty text has all-zero statistics and is scored like any other; without label-0
 (label-1) training rows there are no pairs and every score is 1 (0); without any labels every score is 1,
-as nothing is known against a document. Rows with a null label or doc_id never train. Repeated rows are scored alike.
+as nothing is known against a document. Rows with a null label or doc_id never train. Repeated rows are scored alike,
+and train once; of a doc_id with several texts one trains for each label before any other id's second text is left out.
 """
 
 from __future__ import annotations
@@ -16,6 +17,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from . import common
 
@@ -117,17 +119,23 @@ def held_out(doc_id) -> F.Column:
 
 
 def train(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED) -> Model:
-    """Fit on at most max_labelled labelled rows outside the held-out fold, taken by the hash of their id."""
+    """Fit on at most max_labelled different labelled rows outside the held-out fold, taken by the hash of their id.
+
+    Each has at least one text; further texts of repeated ids fill up to twice as many rows, in turn for all ids.
+    """
     usable = labels.where(F.col("doc_id").isNotNull() & F.col("quality").isin(0, 1) & ~held_out("doc_id"))
-    chosen = usable.select(F.col("doc_id").alias("__id"), F.col("quality").cast("int").alias("__y")).orderBy(F.xxhash64("__id"), "__id", "__y").limit(max_labelled)
+    chosen = usable.select(F.col("doc_id").alias("__id"), F.col("quality").cast("int").alias("__y")).distinct().orderBy(F.xxhash64("__id"), "__id", "__y").limit(max_labelled)
     # Bounded by max_labelled, so safe to broadcast.
     rows = docs.select(F.col("doc_id").alias("__doc"), F.col("text").cast("string").alias("__text")).join(F.broadcast(chosen), F.col("__doc") == F.col("__id")).select("__id", "__y", "__text")
 
     def per_batch(batch: pa.RecordBatch) -> pa.RecordBatch:
         x = [features(t).astype(np.float32).tobytes() for t in common.texts_as_bytes(batch.column(2))]
-        return pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), batch.column(1), pa.array(x, pa.binary())], ["id", "y", "x"])
+        return pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), batch.column(1), batch.column(3), pa.array(x, pa.binary())], ["id", "y", "t", "x"])
 
-    got = common.map_batches(rows, per_batch, "id long, y int, x binary").orderBy("id", "y", "x").limit(2 * max_labelled).collect()
+    found = common.map_batches(rows.withColumn("__t", F.xxhash64("__text")), per_batch, "id long, y int, t long, x binary").dropDuplicates(["id", "y", "t"])
+    turn = found.withColumn("turn", F.row_number().over(Window.partitionBy("id", "y").orderBy("t"))).where(F.col("turn") <= 2 * max_labelled)
+    got = turn.orderBy("turn", F.xxhash64("id", "y", "t"), "id", "y", "t").limit(2 * max_labelled).collect()
+    got.sort(key=lambda r: (r.id, r.y, r.x))
     x = np.array([np.frombuffer(r.x, np.float32) for r in got], float).reshape(len(got), N_FEATURES)
     return fit(x, np.array([r.y for r in got], int))
 

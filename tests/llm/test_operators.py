@@ -210,6 +210,27 @@ def test_quality_odd(spark, odd):
     assert quality.score(odd.limit(0), model).count() == 0
 
 
+def _trained_ids():
+    return [i for i in range(400) if zlib.crc32(str(i).encode()) % 4 != 2]
+
+
+def test_quality_with_repeated_ids_learns_both_classes(spark):
+    hot, good, *bad = _trained_ids()[:10]  # the least ids have many texts
+    rows = [(i, f"A fine sentence, number {n}, that reads well.") for i in (hot, good) for n in range(60)] + [(i, "$$ 1 % # 2 @@ 3 " * 3) for i in bad]
+    labels = [(hot, 1)] * 50 + [(good, 1)] + [(i, 0) for i in bad]
+    model = quality.train(spark.createDataFrame(rows * 2, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, quality int"), 20)
+    assert model.constant is None
+    got = quality.score(spark.createDataFrame(rows[:1] + rows[-1:], "doc_id long, text string"), model)
+    assert [r.predicted for r in got.orderBy("doc_id").collect()] == [1, 0]
+
+
+def test_language_with_a_repeated_id_learns_the_others(spark):
+    ids = sorted(_trained_ids()[:10], key=lambda i: spark.range(1).select(F.xxhash64(F.lit(i).cast("long"))).first()[0])
+    rows = [(ids[0], "the words of this text", "en")] * 50 + [(i, "ces mots sont pour elle", "fr") for i in ids[1:]]
+    filters = langid.train(spark.createDataFrame(rows, "doc_id long, text string, lang string"), 10)
+    assert filters.langs == ["en", "fr"]
+
+
 def test_language_on_the_held_out_fold(spark, sf, documents):
     got = QUERIES["op9_language_id"](spark, sf).join(documents.select("doc_id", "lang"), "doc_id").where("held_out")
     assert got.where("lang = lang_pred").count() / got.count() >= 0.97
