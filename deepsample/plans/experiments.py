@@ -1,7 +1,7 @@
 """The experiment workloads. Repetitions and parameters are columns: a workload is one plan for each population and limit.
 
 Every workload returns (workload, dataset, method, agg, param, run_count, mean_aer, var_estimate, direct, associated, cost_ms), averaged over
-runs. Populations are the 1,000-record forms of the synthetic sets and the natural sets of FIXTURES.md.
+runs. Populations are the whole synthetic and natural sets of FIXTURES.md; small=True takes the 1,000-record forms of the paper's size.
 """
 
 from __future__ import annotations
@@ -28,7 +28,7 @@ def _runs(source: HiddenSource, runs: int) -> DataFrame:
 
 
 def _steady(source: HiddenSource) -> HiddenSource:
-    """The same source over a checkpointed population (at most some thousands of records in these workloads)."""
+    """The same source over a checkpointed population (read again for each setting)."""
     return HiddenSource(cut(source.df), source.inputs, source.measure, source.key, source.page_size, source.record_cap, source.reports_total, source.extra)
 
 
@@ -80,24 +80,31 @@ def summary(workload: str, dataset: str, method: str, runs: DataFrame, exact: Da
     return got.select(F.lit(workload).alias("workload"), F.lit(dataset).alias("dataset"), F.lit(method).alias("method"), "agg", param.alias("param"), "run_count", "mean_aer", "var_estimate", "direct", "associated", measures.project_cost(F.col("direct"), DELAY_MS).alias("cost_ms"))
 
 
-def population(spark: SparkSession, sf_dir: str, name: str) -> HiddenSource:
+def population(spark: SparkSession, sf_dir: str, name: str, small: bool = False) -> HiddenSource:
     """Named populations: skew{g} (close input a2), mixed{g} (a2 x a6), sales, docs, priced."""
     if name.startswith("skew"):
-        return _steady(fx.skew_source(spark, sf_dir, int(name[4:]), ("a2",), small=True, extra=("sel",)))
+        return _steady(fx.skew_source(spark, sf_dir, int(name[4:]), ("a2",), small=small, extra=("sel",)))
     if name.startswith("mixed"):
-        return _steady(fx.skew_source(spark, sf_dir, int(name[5:]), ("a2", "a6"), small=True, extra=("sel",)))
+        return _steady(fx.skew_source(spark, sf_dir, int(name[5:]), ("a2", "a6"), small=small, extra=("sel",)))
     if name.startswith("split"):  # inputs that break the large values into several networks
-        return _steady(HiddenSource(fx.skew(spark, sf_dir, int(name[5:]), small=True), (InputAttr("a4"), InputAttr("a6", unit=5))))
+        return _steady(HiddenSource(fx.skew(spark, sf_dir, int(name[5:]), small=small), (InputAttr("a4"), InputAttr("a6", unit=5))))
     if name == "sales":
         return _steady(HiddenSource(fx.sales(spark, sf_dir), fx.numeric("n_orders")))
     if name == "docs":
         return _steady(HiddenSource(fx.docs(spark, sf_dir), fx.numeric("n_lines")))
     if name == "priced":
-        small = fx.priced(spark, sf_dir).orderBy(draw_key(SEED, "small", "key"), "key").limit(fx.SMALL)
-        return _steady(HiddenSource(small, (InputAttr("year"), InputAttr("priority", "categorical", categories=fx.PRIORITY_LEVELS), InputAttr("status", "categorical"))))
+        orders = fx.priced(spark, sf_dir)
+        if small:
+            orders = orders.orderBy(draw_key(SEED, "small", "key"), "key").limit(fx.SMALL)
+        return _steady(HiddenSource(orders, (InputAttr("year"), InputAttr("priority", "categorical", categories=fx.PRIORITY_LEVELS), InputAttr("status", "categorical"))))
     raise ValueError(name)
 
 
+def _share(source: HiddenSource, share: float) -> int:
+    """So many of the source's records, one at least."""
+    return max(1, int(source.df.count() * share))
+
+
 #: Sub-space inputs of each population: one that mixes large and small values.
 def _partitioned(spark: SparkSession, sf_dir: str, name: str) -> tuple[HiddenSource, dict]:
     if name.startswith("skew"):
@@ -110,7 +117,7 @@ def w03_srs_skew(spark, sf_dir, runs: int = 200, skews=EVERY_SKEW, share: float
     out = []
     for g in skews:
         s = population(spark, sf_dir, f"skew{g}")
-        out.append(summary("w03", f"skew{g}", "srs", srs_runs(s, [int(fx.SMALL * share)], runs), measures.truth(s), ["n"], {"skew": g}))
+        out.append(summary("w03", f"skew{g}", "srs", srs_runs(s, [_share(s, share)], runs), measures.truth(s), ["n"], {"skew": g}))
     return fx.union_all(out)
 
 
@@ -119,9 +126,10 @@ def w04_least_sample(spark, sf_dir, runs: int = 100, skews=(3, 5, 7, 9), target:
     out = []
     for g in skews:
         s = population(spark, sf_dir, f"skew{g}")
-        got = srs_runs(s, list(range(20, fx.SMALL, 20)), runs).where("agg = 'avg'")
+        total = s.df.count()
+        got = srs_runs(s, sorted({max(1, total * i // 50) for i in range(1, 50)}), runs).where("agg = 'avg'")
         curve = measures.with_aer(got, measures.truth(s)).groupBy(F.col("n").alias("draw_no")).agg(F.avg("aer").alias("aer"))
-        out.append(measures.least_sample(curve, target, "stays").select(F.lit(g).alias("skew"), F.col("n").alias("n"), (F.col("n") / fx.SMALL).alias("share")))
+        out.append(measures.least_sample(curve, target, "stays").select(F.lit(g).alias("skew"), F.col("n").alias("n"), (F.col("n") / total).alias("share")))
     return fx.union_all(out)
 
 
@@ -210,7 +218,7 @@ def _three(spark, sf_dir, workload: str, name: str, runs: int, budgets: list[int
 
 
 def w12_three_methods(spark, sf_dir, runs: int = 50, skews=EVERY_SKEW, budget: float = 0.05) -> DataFrame:
-    return fx.union_all([_three(spark, sf_dir, "w12", f"skew{g}", runs, [int(fx.SMALL * budget)]) for g in skews])
+    return fx.union_all([_three(spark, sf_dir, "w12", f"skew{g}", runs, [_share(population(spark, sf_dir, f"skew{g}"), budget)]) for g in skews])
 
 
 def w13_size_sweep(spark, sf_dir, runs: int = 50, sizes=(20, 50, 100), sets=("sales", "docs", "priced")) -> DataFrame:
@@ -226,7 +234,7 @@ def w15_proximity(spark, sf_dir, runs: int = 50, inputs=("a1", "a2", "a3", "a4",
     """Error against the proximity error of the input used, at a limit on direct units."""
     out = []
     for name in inputs:
-        s = _steady(fx.skew_source(spark, sf_dir, g, (name,), small=True))
+        s = _steady(fx.skew_source(spark, sf_dir, g, (name,)))
         eta = Quantile(0.95).value(s)
         error = measures.npe(s).first()[0]
         got = neighborhood_runs(s, [K], limit, eta, runs)
@@ -269,8 +277,7 @@ def w17_selectivity(spark, sf_dir, runs: int = 30, shares=(0.1, 0.25, 0.5, 1.0),
 
 def w18_control(spark, sf_dir, runs: int = 30, n: int = 100) -> DataFrame:
     """A population whose inputs do not tell the measure: no method should gain much."""
-    e = fx.events(spark, sf_dir).orderBy(draw_key(SEED, "small", "key"), "key").limit(fx.SMALL)
-    s = _steady(HiddenSource(e, (InputAttr("event_type", "categorical"), InputAttr("hour"))))
+    s = _steady(HiddenSource(fx.events(spark, sf_dir), (InputAttr("event_type", "categorical"), InputAttr("hour"))))
     exact, eta = cut(measures.truth(s)), Quantile(0.95).value(s)
     parts = [("srs", srs_runs(s, [n], runs)), ("neighbourhood", neighborhood_runs(s, [K], n, eta, runs)), ("sub-space", subspace_runs(s, [FRACTION], eta, runs))]
     return fx.union_all([summary("w18", "events", m, r, exact, []) for m, r in parts])

@@ -263,6 +263,17 @@ def test_presets_and_directions(spark, sf):
     assert by_k[8] < by_k[2]
 
 
+def test_workloads_read_whole_tables(spark, sf):
+    from deepsample.plans import experiments as x
+    from deepsample.sources.tables import load
+
+    for name, table in (("skew3", "orders"), ("mixed3", "orders"), ("split3", "orders"), ("priced", "orders")):
+        assert x.population(spark, sf, name).df.count() == load(spark, sf, table, ["o_orderkey"]).count()
+    assert x.population(spark, sf, "skew3", small=True).df.count() == fx.SMALL
+    n = load(spark, sf, "orders", ["o_orderkey"]).count()
+    assert {r.param["n"] for r in x.w03_srs_skew(spark, sf, runs=2, skews=(1,)).collect()} == {int(n * 0.05)}
+
+
 def test_plans_hold_no_row_at_a_time_python_and_limit_groups(spark, sf):
     s = fx.skew_source(spark, sf, 5, ("a2", "a6"))
     parts = subspace.partition(s)
