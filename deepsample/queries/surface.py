@@ -225,9 +225,9 @@ def _workload(name: str, **how):
         return getattr(experiments, name)(spark, sf_dir, **how)
 
 
-# The workloads at a number of repetitions that suits a check; bench.py and the tests take more.
+# The workloads on their whole grids; only the number of repetitions is reduced.
 for _name, _how in {
-    "w03_srs_skew": {"runs": 20}, "w04_least_sample": {"runs": 20}, "w05_k_eta": {"runs": 10, "sets": ("skew3",)}, "w07_skew": {"runs": 10}, "w08_bias": {"runs": 10, "sets": ("sales",)}, "w09_poststrat": {"runs": 5, "steps": (0.0, 0.1), "sets": ("split3",)},
-    "w10_fraction": {"runs": 10}, "w11_subspace_skew": {"runs": 10}, "w12_three_methods": {"runs": 10, "skews": (1, 5)}, "w13_size_sweep": {"runs": 10, "sizes": (50,)}, "w14_variance": {"runs": 20}, "w15_proximity": {"runs": 10}, "w16_equal_aer": {"runs": 10}, "w17_selectivity": {"runs": 10}, "w18_control": {"runs": 10},
+    "w03_srs_skew": {"runs": 20}, "w04_least_sample": {"runs": 20}, "w05_k_eta": {"runs": 10}, "w07_skew": {"runs": 10}, "w08_bias": {"runs": 10}, "w09_poststrat": {"runs": 5},
+    "w10_fraction": {"runs": 10}, "w11_subspace_skew": {"runs": 10}, "w12_three_methods": {"runs": 10}, "w13_size_sweep": {"runs": 10}, "w14_variance": {"runs": 20}, "w15_proximity": {"runs": 10}, "w16_equal_aer": {"runs": 10}, "w17_selectivity": {"runs": 10}, "w18_control": {"runs": 10},
 }.items():
     _workload(_name, **_how)

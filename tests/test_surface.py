@@ -192,3 +192,14 @@ def test_remaining_measures(spark, sf):
     s = fx.skew_source(spark, sf, 3)
     assert measures.npe(s, kind="ms").first()[0] > 0 and measures.quantile_of(s, 1e12).first()[0] == 1.0
     assert measures.variance(est.withColumn("m", F.lit(1)), ["m"]).first().variance == 1.0
+
+
+def test_workloads_reduce_repetitions_only(monkeypatch):
+    from deepsample.plans import experiments
+    from deepsample.queries import QUERIES
+
+    for name in ("w05_k_eta", "w08_bias", "w09_poststrat", "w12_three_methods", "w13_size_sweep"):
+        given = {}
+        monkeypatch.setattr(experiments, name, lambda spark, sf_dir, **how: given.update(how))  # noqa: B023
+        QUERIES[name](None, None)
+        assert set(given) == {"runs"}
