@@ -24,8 +24,8 @@ from .quality import held_out
 common.by_value(__name__)
 
 SIZES, HASHES, SHARE = (3, 4), 3, 0.2
-#: Bounds of the training sample (documents) and of the n-grams that the filters hold.
-MAX_TRAINING, MAX_GRAMS = 20_000, 400_000
+#: Bound of the training sample (documents). The filters hold all its n-grams that are seen more than once.
+MAX_TRAINING = 20_000
 SLOTS_A_GRAM = 16
 _MIX = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
 
@@ -93,7 +93,7 @@ class Filters:
         return self.langs[best], float(true[best] / true.sum())
 
 
-def train(docs: DataFrame, max_training: int = MAX_TRAINING, max_grams: int = MAX_GRAMS) -> Filters:
+def train(docs: DataFrame, max_training: int = MAX_TRAINING) -> Filters:
     """Count n-grams over at most max_training labelled documents outside the held-out fold, taken by the hash of their id."""
     usable = docs.where(F.col("doc_id").isNotNull() & F.col("lang").isNotNull() & ~held_out("doc_id"))
     chosen = usable.select(F.col("doc_id").alias("__id")).distinct().orderBy(F.xxhash64("__id"), "__id").limit(max_training)
@@ -121,7 +121,7 @@ def train(docs: DataFrame, max_training: int = MAX_TRAINING, max_grams: int = MA
     total = F.sum("n").over(Window.partitionBy("lang"))
     rated = counts.groupBy("h").agg(F.map_from_entries(F.collect_list(F.struct("lang", "n"))).alias("by"), F.sum("n").alias("n")).where("n > 1")
     rates = rated.select("h", "n", F.array(*[F.coalesce(F.col("by")[g], F.lit(0)) / F.lit(float(totals[g])) for g in langs]).alias("rate"))
-    got = rates.orderBy(F.desc("n"), "h").limit(max_grams).select("h", "rate").toPandas()
+    got = rates.select("h", "rate").toPandas()
     rate = np.array(got["rate"].tolist(), float).reshape(len(got), len(langs))
     member = rate >= SHARE * rate.max(axis=1, keepdims=True) if len(got) else np.zeros((0, len(langs)), bool)
     return Filters(langs, got["h"].to_numpy(np.int64).view(np.uint64), member & (rate > 0), max(langs, key=lambda g: (totals[g], g)))
@@ -130,7 +130,7 @@ def train(docs: DataFrame, max_training: int = MAX_TRAINING, max_grams: int = MA
 def predict(docs: DataFrame, filters: Filters) -> DataFrame:
     """doc_id, held_out, lang_pred, score of every row of docs."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out("doc_id").alias("held_out"), F.col("text").cast("string").alias("text"))
-    # At most MAX_GRAMS * SLOTS_A_GRAM * 2 slots. Plain values are sent, as executors may lack this package.
+    # At most SLOTS_A_GRAM * 2 slots for each n-gram of the sample. Plain values are sent, as executors may lack this package.
     sent = docs.sparkSession.sparkContext.broadcast(vars(filters))
 
     def per_batch(batch: pa.RecordBatch) -> pa.RecordBatch:

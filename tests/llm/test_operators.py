@@ -231,6 +231,14 @@ def test_language_with_a_repeated_id_learns_the_others(spark):
     assert filters.langs == ["en", "fr"]
 
 
+def test_a_rare_language_keeps_its_grams_beside_a_large_alphabet(spark):
+    many = "".join(map(chr, np.random.default_rng(5).integers(0x4E00, 0x9F00, 220_000)))  # some 440,000 n-grams
+    ids = _trained_ids()
+    rows = [(i, many, "zh") for i in ids[:4]] + [(i, "rare words of few texts", "en") for i in ids[4:6]]
+    filters = langid.train(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
+    assert filters.predict("rare words")[0] == "en"
+
+
 def test_language_on_the_held_out_fold(spark, sf, documents):
     got = QUERIES["op9_language_id"](spark, sf).join(documents.select("doc_id", "lang"), "doc_id").where("held_out")
     assert got.where("lang = lang_pred").count() / got.count() >= 0.97
