@@ -332,7 +332,6 @@ def test_decontamination_cases(spark, odd):
     got = {(r.doc_id, r.item_id, r.coverage) for r in decontaminate.contaminated(docs, bench).collect()}
     assert got == {(1, 1, 1.0), (1, 5, 1.0), (3, 2, 1.0)}
     assert sorted(r.doc_id for r in decontaminate.keep_clean(docs, bench).collect()) == [2, 4, 5]
-    assert len(decontaminate.blocks(bench, 60)) > 1
     assert decontaminate.keep_clean(odd, bench.limit(0)).count() == odd.count()
     assert decontaminate.contaminated(odd.limit(0), bench).count() == 0
 
