@@ -5,7 +5,7 @@ carries its ordinal in the file and the tokens before it in that file; ids are d
 fits one dictionary page), the rising columns delta-encoded, and column indexes let a reader of some doc_ids or of
 metadata alone skip the token pages. Global starts need only the sums of the files.
 
-Ids come from the `tokenizers` library; each distinct word is given to it once in a batch and frequent ones once in a process.
+Ids come from the `tokenizers` library with its defaults (so the string of an added token gives that token's id); each distinct word is given to it once in a batch and frequent ones once in a process.
 
 Defined cases: a null or empty text holds the end id only; a null doc_id sorts first; rows that share a doc_id follow each
 other in the order of their texts.
@@ -51,7 +51,8 @@ class Encoder:
     """The library's tokenizer, and the ids of words (runs between single blanks) seen so far.
 
     A blank between two other characters always opens a pre-token, so a word's ids do not depend on the words around it. An
-    empty word, or one with white space at either end, has no such blank beside it: its text goes to the library whole.
+    empty word, or one with white space at either end, has no such blank beside it: its text goes to the library whole. So does a text
+    with the string of an added token, which the library looks for before it splits.
     """
 
     def __init__(self, vocabulary: str):
@@ -59,7 +60,7 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(vocabulary)
-        self.library.encode_special_tokens = True
+        self.added = [t.content for t in self.library.get_added_tokens_decoder().values()]
         by_id = sorted((number, token) for token, number in self.library.get_vocab().items())
         self.opens = np.zeros(by_id[-1][0] + 1, bool)
         self.opens[[number for number, token in by_id if token.startswith("\u0120")]] = True  # the blank in byte-level vocabularies
@@ -84,7 +85,11 @@ class Encoder:
 
         Arrow splits, numbers and looks up the words; Python sees only those that are not kept, once each.
         """
-        lists = pc.split_pattern(pc.fill_null(texts, ""), " ")
+        texts = pc.fill_null(texts, "")
+        whole = np.zeros(len(texts), bool)
+        for token in self.added:
+            whole |= pc.match_substring(texts, token).to_numpy(zero_copy_only=False)
+        lists = pc.split_pattern(pc.if_else(pa.array(whole), "", texts), " ")
         offsets = lists.offsets.to_numpy() - lists.offsets[0].as_py()
         words = lists.flatten()
         begin, end = offsets[:-1], offsets[1:]
@@ -97,7 +102,7 @@ class Encoder:
         plain = pc.and_(pc.equal(pc.utf8_trim_whitespace(new), new), pc.greater(pc.binary_length(new), 0))
         new = new.filter(plain)
         flat, size = self._ids(new.to_pylist())
-        lead = [[UNSPLIT] if w and w[-1].isspace() else e.ids for w, e in zip(first, self.library.encode_batch_fast(first, add_special_tokens=False))]
+        lead = [[UNSPLIT] if alone or w and w[-1].isspace() else e.ids for alone, w, e in zip(whole, first, self.library.encode_batch_fast(first, add_special_tokens=False))]
         # One table of ids: kept words, new ones, first words of texts, the end id, and what stands for a word that cannot be split off.
         n_kept, n_new = len(self.words), len(new)
         table = np.concatenate([self.flat, flat, np.fromiter(chain.from_iterable(lead), np.int32), np.array([END_ID, UNSPLIT], np.int32)])
@@ -117,7 +122,7 @@ class Encoder:
             parts = np.split(ids, ends[:-1])
             for k, part in enumerate(parts):
                 if part.min() < 0:
-                    parts[k] = np.array([*self.library.encode(texts[k].as_py() or "", add_special_tokens=False).ids, END_ID], np.int32)
+                    parts[k] = np.array([*self.library.encode(texts[k].as_py(), add_special_tokens=False).ids, END_ID], np.int32)
             ids, ends = np.concatenate(parts), np.cumsum([len(x) for x in parts])
         room = min(MAX_KEPT - n_kept, n_new)  # frequent words come early
         if room > 0:

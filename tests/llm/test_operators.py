@@ -266,8 +266,7 @@ def test_line_dedup_cases(spark, odd):
 # op6 --------------------------------------------------------------------------------------------------------------
 def test_token_files(spark, documents, odd, tmp_path):
     library = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    library.encode_special_tokens = True
-    for name, docs in (("d", documents), ("o", odd.unionByName(odd.limit(1).withColumn("text", F.lit("a  b <|endoftext|> it's\n c")).withColumn("doc_id", F.lit(77).cast("long"))))):
+    for name, docs in (("d", documents), ("o", odd.unionByName(odd.limit(1).withColumn("text", F.explode(F.array(*map(F.lit, ["a  b <|endoftext|> it's\n c", "<|endoftext|> z", "x<|endoftext|>y z", "a <|endoftext|>"])))).withColumn("doc_id", F.lit(77).cast("long"))))):
         path = str(tmp_path / name)
         tokenfile.write(docs, _tokenizer_assets.path("byte_bpe_50k.json"), path)
         key = lambda r: (r.doc_id is not None, r.doc_id or 0)
