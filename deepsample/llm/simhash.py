@@ -41,7 +41,11 @@ def fingerprint(text: bytes | None) -> int:
     end = np.cumsum(size + 1) - 1
     start = end - size
     digest = xxhash.xxh64_intdigest
-    hashes = np.array([digest(whole[s:e], SEED) for s, e in zip(start[: 1 - SHINGLE].tolist(), end[SHINGLE - 1 :].tolist())], "<u8")
+    return majority(np.array([digest(whole[s:e], SEED) for s, e in zip(start[: 1 - SHINGLE].tolist(), end[SHINGLE - 1 :].tolist())], "<u8"))
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The bits that are set in over half of the hashes (little-endian 64-bit values)."""
     ones = np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
     return int.from_bytes(np.packbits(2 * ones > len(hashes), bitorder="little").tobytes(), "little")
 
@@ -59,32 +63,40 @@ def fingerprints(docs: DataFrame) -> DataFrame:
 class BKTree:
     """Nodes are fingerprints; children[i] maps a distance to a child's number."""
 
-    def __init__(self):
-        self.values, self.children = [], []
+    def __init__(self, radius: int = RADIUS):
+        self.radius, self.values, self.children = radius, [], []
 
-    def near_then_add(self, value: int) -> list[int]:
-        """Numbers of the nodes within RADIUS of value, which then becomes a node itself."""
-        found, values, children = [], self.values, self.children
+    def near(self, value: int) -> list[int]:
+        """Numbers of the nodes within the radius of value."""
+        found, values, children, radius = [], self.values, self.children, self.radius
         todo = [0] if values else []
         while todo:
             node = todo.pop()
             apart = (values[node] ^ value).bit_count()
-            if apart <= RADIUS:
+            if apart <= radius:
                 found.append(node)
             below = children[node]
-            for edge in range(max(apart - RADIUS, 0), apart + RADIUS + 1):
-                if edge in below:
-                    todo.append(below[edge])
-        at, number = 0, len(values)
+            if len(below) <= 2 * radius:
+                todo += [child for edge, child in below.items() if abs(edge - apart) <= radius]
+            else:
+                todo += [below[edge] for edge in range(max(apart - radius, 0), apart + radius + 1) if edge in below]
+        return found
+
+    def add(self, value: int) -> None:
+        at, number, values = 0, len(self.values), self.values
         while values:
-            below = children[at]
+            below = self.children[at]
             apart = (values[at] ^ value).bit_count()
             if apart not in below:
                 below[apart] = number
                 break
             at = below[apart]
         values.append(value)
-        children.append({})
+        self.children.append({})
+
+    def near_then_add(self, value: int) -> list[int]:
+        found = self.near(value)
+        self.add(value)
         return found
 
 

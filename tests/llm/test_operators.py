@@ -398,10 +398,10 @@ def _similar_components(texts):
     return {i: find(i) for i in sets}
 
 
-@pytest.mark.parametrize("pairs_a_row,few", [(shingledup.PAIRS_A_ROW, shingledup.FEW_LINKS), (0, 3)])
-def test_near_copies_equal_brute_force(spark, sf, monkeypatch, pairs_a_row, few):
+@pytest.mark.parametrize("pairs_a_row,few,max_shard", [(shingledup.PAIRS_A_ROW, shingledup.FEW_LINKS, shingledup.MAX_SHARD), (0, 3, 2048), (10**9, 10**9, 3)])
+def test_near_copies_equal_brute_force(spark, sf, monkeypatch, pairs_a_row, few, max_shard):
     monkeypatch.setattr(shingledup, "FEW_LINKS", few)
-    monkeypatch.setattr(shingledup.links, "__defaults__", (pairs_a_row,))
+    monkeypatch.setattr(shingledup.links, "__defaults__", (pairs_a_row, max_shard))
     rng = np.random.default_rng(4)
     texts = {r.doc_id: r.text for r in common.table(spark, sf, "documents").collect()}
     base = [f"w{i}" for i in range(200)]
@@ -439,7 +439,7 @@ def test_pipeline_equals_its_stages_by_brute_force(spark, sf, documents):
     con.register("documents", good.toArrow())
     assert sorted((r.doc_id, r.text) for r in lines.collect()) == sorted((r[0], r[1]) for r in con.execute(linededup.REPORT_SQL).fetchall())
     one = stages["simhash_near_dedup"](spark, lines, sf)
-    roots = _components({r.doc_id: _plain_fingerprint(r.text) for r in lines.collect()})
+    roots = _similar_components({r.doc_id: r.text for r in lines.collect()})
     assert sorted(r.doc_id for r in one.collect()) == sorted(set(roots.values()))
     clean = stages["benchmark_decontamination"](spark, one, sf)
     leaks = {r.doc_id for r in decontaminate.contaminated(one, common.table(spark, sf, "benchmark")).collect()}
