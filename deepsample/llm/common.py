@@ -52,45 +52,75 @@ def fresh_path(spark: SparkSession, label: str) -> str:
     return f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
 
 
+#: What this driver has written to shared folders and not deleted yet, in order.
+_written: list[str] = []
+
+
 def materialize(df: DataFrame, label: str) -> DataFrame:
-    """Write df to the shared folder and read it back: later stages restart from files, not from lineage."""
-    path = fresh_path(df.sparkSession, label)
+    """Write df to the shared folder and read it back: later stages restart from files, not from lineage.
+
+    The files stay while a lazy result may read them: until discard(), sweep(), or the end of the driver.
+    """
+    path = note(df.sparkSession, fresh_path(df.sparkSession, label))
     df.write.parquet(path)
     back = df.sparkSession.read.schema(df.schema).parquet(path)
     back._written_at = path
     return back
 
 
+def note(spark: SparkSession, path: str) -> str:
+    """Have path deleted at the end of the driver, if not before."""
+    worker_cache("swept_at_exit", lambda: atexit.register(lambda: delete(spark, list(_written))))
+    _written.append(path)
+    return path
+
+
+def delete(spark: SparkSession, paths: list[str]) -> None:
+    """Delete folders through the file system that Spark writes with. Spark has no call for it, and Connect sessions no way."""
+    if hasattr(spark, "_jvm") and spark._jvm is not None and spark.sparkContext._jsc is not None:
+        for path in paths:
+            place = spark._jvm.org.apache.hadoop.fs.Path(path)
+            place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+            if path in _written:
+                _written.remove(path)
+
+
 def discard(df: DataFrame) -> None:
     """Delete the files of a materialized frame that nothing reads any more."""
-    path = getattr(df, "_written_at", None)
-    if path:
-        jvm = df.sparkSession._jvm
-        place = jvm.org.apache.hadoop.fs.Path(path)
-        place.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(place, True)
+    if path := getattr(df, "_written_at", None):
+        delete(df.sparkSession, [path])
+
+
+def written() -> set[str]:
+    return set(_written)
+
+
+def sweep(spark: SparkSession, before: set[str], kept: DataFrame) -> None:
+    """Delete what was written since before, but for the files of kept: its own inputs are read no more."""
+    delete(spark, [p for p in list(_written) if p not in before and p != getattr(kept, "_written_at", None)])
 
 
-def bound_batches(spark: SparkSession) -> None:
-    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
-    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
+def sliced(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Batches of bounded size, whatever the session's limits are."""
+    for batch in batches:
+        step = max(1, min(BATCH_ROWS, batch.num_rows * BATCH_BYTES // max(1, batch.nbytes)))
+        for at in range(0, batch.num_rows, step):
+            yield batch.slice(at, step)
 
 
 def map_batches(df: DataFrame, per_batch: Callable[[pa.RecordBatch], pa.RecordBatch], schema) -> DataFrame:
     """A narrow Arrow map, one output batch for each input batch, in batches of bounded size."""
-    bound_batches(df.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            if batch.num_rows:
-                yield per_batch(batch)
+        for batch in sliced(batches):
+            yield per_batch(batch)
         release_memory()
 
     return df.mapInArrow(run, schema)
 
 
 def map_stream(df: DataFrame, per_task: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema) -> DataFrame:
-    bound_batches(df.sparkSession)
-    return df.mapInArrow(per_task, schema)
+    return df.mapInArrow(lambda batches: per_task(sliced(batches)), schema)
 
 
 def worker_cache(key, make: Callable):

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 import corpus_pipeline
 
 from . import ann, bpe, chat, decontaminate, html, langid, linededup, quality, simhash, tokenfile
-from .common import fresh_path, materialize, table
+from .common import fresh_path, materialize, note, table
 
 
 def op1_adaptive_dimension_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -35,7 +35,7 @@ def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
-    path = fresh_path(spark, "token-files")
+    path = note(spark, fresh_path(spark, "token-files"))
     tokenfile.write(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), path)
     return tokenfile.checksums(spark, path)
 
