@@ -1,7 +1,7 @@
 """Quality classifier: Bradley-Terry scores learned from preference pairs, cut at a score quantile.
 
 Every document has a vector of text statistics x. A pair (i, j) with label(i)=1 and label(j)=0 says that i
-is preferred to j; the model maximises sum log sigmoid(w . (x_i - x_j)). The threshold on w . x is the quantile
+is preferred to j; the model maximises sum log sigmoid(w . (x_i - x_j)) over all pairs of the training sample, in blocks. The threshold on w . x is the quantile
 of the training scores that leaves the share of label-1 rows above it, and scores are mapped to (0, 1) so that
 the threshold lands on `CUT`.
 
@@ -25,9 +25,9 @@ common.by_value(__name__)
 
 #: Score from which a document is predicted good.
 CUT = 0.7
-#: Bounds of the training sample (labelled rows) and of the preference pairs drawn from it.
-MAX_LABELLED, MAX_PAIRS = 20_000, 60_000
-RIDGE = 1e-3
+#: Bound of the training sample (labelled rows); all its pairs count.
+MAX_LABELLED = 10_000
+RIDGE, PAIR_BLOCK = 1e-3, 1 << 21
 
 
 def _byte_classes() -> np.ndarray:
@@ -90,21 +90,37 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(z, -40, 40)))
 
 
-def fit(x: np.ndarray, y: np.ndarray, seed: int = 11) -> Model:
+def slopes(good: np.ndarray, bad: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Gradient and curvature of the mean log likelihood over all pairs (row of good, row of bad).
+
+    Both need only sums over the pairs of a row and one product, so pairs are never spread over the features.
+    """
+    a, b = good @ w, bad @ w
+    grad, curve, column = np.zeros(len(w)), np.zeros((len(w), len(w))), np.zeros(len(b))
+    step = max(1, PAIR_BLOCK // len(b))
+    for s in range(0, len(a), step):
+        x = good[s : s + step]
+        p = 1 / (1 + np.exp(np.clip(a[s : s + step, None] - b, -40, 40)))  # chance that the bad one wins
+        grad += x.T @ p.sum(1) - bad.T @ p.sum(0)
+        q = p * (1 - p)
+        column += q.sum(0)
+        cross = x.T @ (q @ bad)
+        curve += (x * q.sum(1)[:, None]).T @ x - cross - cross.T
+    curve += (bad * column[:, None]).T @ bad
+    return grad / (len(a) * len(b)), curve / (len(a) * len(b))
+
+
+def fit(x: np.ndarray, y: np.ndarray) -> Model:
     """Newton steps on the pairwise logistic loss with a small ridge."""
     good, bad = np.flatnonzero(y == 1), np.flatnonzero(y == 0)
     mean, scale = (x.mean(0), x.std(0) + 1e-3) if len(x) else (np.zeros(N_FEATURES), np.ones(N_FEATURES))
     if not len(good) or not len(bad):
         return Model(mean, scale, np.zeros(N_FEATURES), 0.0, 1.0, constant=0.0 if len(bad) else 1.0)
-    z, rng = np.clip((x - mean) / scale, -8, 8), np.random.default_rng(seed)
-    n = min(MAX_PAIRS, len(good) * len(bad))
-    d = z[rng.choice(good, n)] - z[rng.choice(bad, n)]
-    w = np.zeros(d.shape[1])
+    z = np.clip((x - mean) / scale, -8, 8)
+    w = np.zeros(z.shape[1])
     for _ in range(12):
-        p = 1 / (1 + np.exp(np.clip(d @ w, -40, 40)))
-        grad = d.T @ p / n - RIDGE * w
-        curve = (d * (p * (1 - p))[:, None]).T @ d / n + RIDGE * np.eye(len(w))
-        step = np.linalg.solve(curve, grad)
+        grad, curve = slopes(z[good], z[bad], w)
+        step = np.linalg.solve(curve + RIDGE * np.eye(len(w)), grad - RIDGE * w)
         w += step * min(1.0, 2.0 / (np.abs(step).max() + 1e-12))
         if np.abs(step).max() < 1e-4:
             break
