@@ -2,8 +2,10 @@
 
 One table of slots stands for the filters of all languages: bit l of a slot is language l's bit there, so the AND
 of an n-gram's HASHES slots is the set of languages that contain it. An n-gram belongs to a language if its
-rate there is at least SHARE of its highest rate. A text's n-grams are counted for each language, a count is corrected for the
-filter's false positives (its fill to the power HASHES), and the largest one decides.
+rate there is at least SHARE of its highest rate. All n-grams of the training sample go into the filters, which tasks build and the
+driver only puts together; they have a size bound (MAX_SLOTS), beyond which false positives become more frequent and no n-gram is left
+out. A text's n-grams are counted for each language, a count is corrected for the filter's false positives (its fill to the
+power HASHES), and the largest one decides.
 
 Defined cases: null text, or text without a letter, is `und` with score 0; so is every text if nothing was learned.
 Letters without any known n-gram get the most frequent training language with score 0. Ties go to the
@@ -16,7 +18,6 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from . import common
 from .quality import held_out
@@ -24,9 +25,10 @@ from .quality import held_out
 common.by_value(__name__)
 
 SIZES, HASHES, SHARE = (3, 4), 3, 0.2
-#: Bound of the training sample (documents). The filters hold all its n-grams that are seen more than once.
+#: Bound of the training sample (documents).
 MAX_TRAINING = 20_000
-SLOTS_A_GRAM = 16
+#: Slots for each n-gram, and at most: 16 MB for each eight languages.
+SLOTS_A_GRAM, MAX_SLOTS = 16, 1 << 24
 _MIX = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
 
 
@@ -63,19 +65,27 @@ def slots(h: np.ndarray, n_slots: int) -> list[np.ndarray]:
     return [((h * m) >> np.uint64(24)) & mask for m in _MIX]
 
 
+def n_slots(n_grams: int) -> int:
+    return min(MAX_SLOTS, 1 << max(10, int(np.ceil(np.log2(SLOTS_A_GRAM * max(1, n_grams))))))
+
+
 class Filters:
     """The slot table: row s holds the language bits of slot s, eight languages a byte."""
 
-    def __init__(self, langs: list[str], hashes: np.ndarray, member: np.ndarray, fallback: str | None):
-        self.langs, self.fallback = langs, fallback
-        self.n_slots = 1 << max(10, int(np.ceil(np.log2(SLOTS_A_GRAM * max(1, len(hashes))))))
-        bits = np.packbits(member, axis=1, bitorder="little")
-        self.table = np.zeros((self.n_slots, bits.shape[1]), np.uint8)
-        for at in slots(hashes, self.n_slots):
-            np.bitwise_or.at(self.table, at, bits)
-        fill = np.unpackbits(self.table, axis=1, bitorder="little", count=len(langs)).mean(0) if langs else np.zeros(0)
+    def __init__(self, langs: list[str], table: np.ndarray, fallback: str | None):
+        self.langs, self.table, self.fallback, self.n_slots = langs, table, fallback, len(table)
+        fill = np.unpackbits(table, axis=1, bitorder="little", count=len(langs)).mean(0) if langs else np.zeros(0)
         self.false_rate = fill**HASHES
 
+    @classmethod
+    def of(cls, langs: list[str], hashes: np.ndarray, member: np.ndarray, fallback: str | None) -> Filters:
+        """Filters of n-grams whose languages are the rows of member."""
+        bits = np.packbits(member, axis=1, bitorder="little")
+        table = np.zeros((n_slots(len(hashes)), bits.shape[1]), np.uint8)
+        for at in slots(hashes, len(table)):
+            np.bitwise_or.at(table, at, bits)
+        return cls(langs, table, fallback)
+
     def predict(self, text: str | None) -> tuple[str, float]:
         h = grams(text)
         if h is None or not self.langs:
@@ -117,20 +127,39 @@ def train(docs: DataFrame, max_training: int = MAX_TRAINING) -> Filters:
     totals = {r.lang: r.total for r in counts.groupBy("lang").agg(F.sum("n").alias("total")).collect()}
     langs = sorted(totals)
     if not langs:
-        return Filters([], np.zeros(0, np.uint64), np.zeros((0, 0), bool), None)
-    total = F.sum("n").over(Window.partitionBy("lang"))
-    rated = counts.groupBy("h").agg(F.map_from_entries(F.collect_list(F.struct("lang", "n"))).alias("by"), F.sum("n").alias("n")).where("n > 1")
-    rates = rated.select("h", "n", F.array(*[F.coalesce(F.col("by")[g], F.lit(0)) / F.lit(float(totals[g])) for g in langs]).alias("rate"))
-    got = rates.select("h", "rate").toPandas()
-    rate = np.array(got["rate"].tolist(), float).reshape(len(got), len(langs))
-    member = rate >= SHARE * rate.max(axis=1, keepdims=True) if len(got) else np.zeros((0, len(langs)), bool)
-    return Filters(langs, got["h"].to_numpy(np.int64).view(np.uint64), member & (rate > 0), max(langs, key=lambda g: (totals[g], g)))
+        return Filters([], np.zeros((1, 0), np.uint8), None)
+    # One row a language on the small side; an n-gram's rows are at most as many.
+    known = docs.sparkSession.createDataFrame([(g, i, float(totals[g])) for i, g in enumerate(langs)], "lang string, number int, total double")
+    rates = counts.join(F.broadcast(known), "lang").groupBy("h").agg(F.collect_list(F.struct("number", (F.col("n") / F.col("total")).alias("rate"))).alias("by"))
+    best = F.array_max(F.col("by")["rate"])
+    grams_of = rates.select("h", F.filter("by", lambda x: x["rate"] >= SHARE * best)["number"].alias("numbers")).where(F.size("numbers") > 0)
+    size, width = n_slots(counts.select("h").distinct().count()), -(-len(langs) // 8)
+
+    def words(batch: pa.RecordBatch) -> pa.RecordBatch:
+        lists = batch.column(1)
+        n, numbers = lists.value_lengths().to_numpy(), lists.flatten().to_numpy()
+        h = np.repeat(batch.column(0).to_numpy().view(np.uint64), n)
+        keys, bits = [], []
+        for at in slots(h, size):  # eight slots of eight languages are a word
+            keys.append((at >> np.uint64(3)).astype(np.int64) * width + numbers // 8)
+            bits.append(np.uint64(1) << ((at & np.uint64(7)) * np.uint64(8) + (numbers % 8).astype(np.uint64)))
+        key, value = np.concatenate(keys), np.concatenate(bits)
+        order = np.argsort(key, kind="stable")
+        key, first = np.unique(key[order], return_index=True)
+        return pa.RecordBatch.from_arrays([pa.array(key), pa.array(np.bitwise_or.reduceat(value[order], first).view(np.int64))], ["word", "bits"])
+
+    got = common.map_batches(grams_of, words, "word long, bits long").groupBy("word").agg(F.bit_or("bits").alias("bits")).toArrow()
+    flat = np.zeros(size // 8 * width, "<u8")
+    flat[got.column("word").to_numpy()] = got.column("bits").to_numpy().view(np.uint64)
+    table = np.ascontiguousarray(flat.view(np.uint8).reshape(size // 8, width, 8).transpose(0, 2, 1).reshape(size, width))
+    common.discard(counts)
+    return Filters(langs, table, max(langs, key=lambda g: (totals[g], g)))
 
 
 def predict(docs: DataFrame, filters: Filters) -> DataFrame:
     """doc_id, held_out, lang_pred, score of every row of docs."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out("doc_id").alias("held_out"), F.col("text").cast("string").alias("text"))
-    # At most SLOTS_A_GRAM * 2 slots for each n-gram of the sample. Plain values are sent, as executors may lack this package.
+    # At most MAX_SLOTS for each eight languages. Plain values are sent, as executors may lack this package.
     sent = docs.sparkSession.sparkContext.broadcast(vars(filters))
 
     def per_batch(batch: pa.RecordBatch) -> pa.RecordBatch:

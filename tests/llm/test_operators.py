@@ -248,7 +248,7 @@ def test_language_odd(spark, odd):
     got = {r.doc_id: r for r in langid.predict(odd, langid.train(odd)).collect()}
     assert {i for i in got if got[i].lang_pred == "und"} == {0, 1, 2, 8}
     assert langid.predict(odd, langid.train(odd.limit(0))).where("lang_pred <> 'und'").count() == 0
-    many = langid.Filters([f"l{i:02}" for i in range(12)], np.arange(1, 1201, dtype=np.uint64), np.eye(12, dtype=bool).repeat(100, 0), "l00")
+    many = langid.Filters.of([f"l{i:02}" for i in range(12)], np.arange(1, 1201, dtype=np.uint64), np.eye(12, dtype=bool).repeat(100, 0), "l00")
     assert many.table.shape[1] == 2 and many.predict("abc")[0].startswith("l")
 
 
