@@ -213,42 +213,42 @@ def _strings(batch: pa.RecordBatch, at: int) -> list:
 class Index:
     """Of a benchmark: ids (item, item_id), texts (item, text), seeds (h, item), lengths of seeds, and the filter's words.
 
-    All tables lie in the shared folder; only the filter, of bounded size, goes through the driver.
+    Only the filter, of bounded size, goes through the driver.
     """
 
     def __init__(self, benchmark: DataFrame):
         rows = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).where("text is not null")
         named = rows.withColumn("item", F.xxhash64("text"))
-        self.ids = common.materialize(named.select("item", "item_id").distinct(), "benchmark-ids")
-        self.texts = common.materialize(named.select("item", "text").dropDuplicates(["item"]), "benchmark-texts")
+        self.ids = named.select("item", "item_id").distinct()
+        self.texts = named.select("item", "text").dropDuplicates(["item"])
 
         def seeds_of(batch: pa.RecordBatch) -> pa.RecordBatch:
-            item, k, h = [], [], []
+            item, h = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
             for key, text in zip(_strings(batch, 0), _strings(batch, 1)):
                 t = token_hashes(text)
                 if len(t):
-                    w = np.unique(windows(t, min(MIN_TILE, len(t))))
-                    item.append(np.full(len(w), key))
-                    k.append(np.full(len(w), min(MIN_TILE, len(t))))
-                    h.append(w.view(np.int64))
-            join = lambda x, kind: pa.array(np.concatenate([np.zeros(0, kind), *x]).astype(kind))
-            return pa.RecordBatch.from_arrays([join(item, np.int64), join(k, np.int32), join(h, np.int64)], ["item", "k", "h"])
-
-        every = common.materialize(common.map_batches(self.texts, seeds_of, "item long, k int, h long"), "benchmark-seeds")
-        self.lengths = sorted(r.k for r in every.select("k").distinct().collect())  # MIN_TILE values at most
+                    h.append(np.unique(windows(t, min(MIN_TILE, len(t)))).view(np.int64))
+                    item.append(np.full(len(h[-1]), key))
+            return pa.RecordBatch.from_arrays([pa.array(np.concatenate(item)), pa.array(np.concatenate(h))], ["item", "h"])
+
+        every = common.materialize(common.map_batches(self.texts, seeds_of, "item long, h long"), "benchmark-seeds")
         # One item's seeds: no more than its tokens.
         often = every.join(every.groupBy("h").agg(F.count(F.lit(1)).alias("n")), "h").groupBy("item").agg(F.collect_list(F.struct("h", "n")).alias("seeds"))
 
         def rare(batch: pa.RecordBatch) -> pa.RecordBatch:
-            item, h = [], []
+            item, k, h = [], [], []
             for key, text, seeds in zip(*(_strings(batch, i) for i in range(3))):
-                keep = rarer(token_hashes(text), {s["h"]: s["n"] for s in seeds})
+                t = token_hashes(text)
+                keep = rarer(t, {s["h"]: s["n"] for s in seeds})
                 item += [key] * len(keep)
+                k += [min(MIN_TILE, len(t))] * len(keep)
                 h += keep
-            return pa.RecordBatch.from_arrays([pa.array(h, pa.int64()), pa.array(item, pa.int64())], ["h", "item"])
+            return pa.RecordBatch.from_arrays([pa.array(h, pa.int64()), pa.array(item, pa.int64()), pa.array(k, pa.int32())], ["h", "item", "k"])
 
-        self.seeds = common.materialize(common.map_batches(self.texts.join(often, "item").select("item", "text", "seeds"), rare, "h long, item long"), "benchmark-index")
-        self.n_seeds = self.seeds.count()
+        index = common.materialize(common.map_batches(self.texts.join(often, "item").select("item", "text", "seeds"), rare, "h long, item long, k int"), "benchmark-index")
+        self.seeds = index.select("h", "item")
+        self.n_seeds, lengths = index.agg(F.count(F.lit(1)), F.collect_set("k")).first()
+        self.lengths = sorted(lengths)  # MIN_TILE values at most
         self.chars = self.texts.agg(F.sum(F.length("text"))).first()[0] or 0
         common.discard(every)
         bits = min(MAX_BITS, 1 << max(10, int(np.ceil(np.log2(BITS_A_SEED * max(1, self.n_seeds))))))
@@ -264,10 +264,6 @@ class Index:
         self.filter = np.zeros(bits // 64, np.uint64)
         self.filter[got.column("word").to_numpy()] = got.column("bits").to_numpy().view(np.uint64)
 
-    def discard(self) -> None:
-        for df in (self.ids, self.texts, self.seeds):
-            common.discard(df)
-
 
 def rarer(t: np.ndarray, count: dict[int, int]) -> list[int]:
     """The seeds of an item by which it is indexed: without the most frequent ones, which cover less than MIN_COVERAGE."""
