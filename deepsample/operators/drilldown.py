@@ -2,84 +2,77 @@
 
 A walk binds one input after another to a random value of its domain until the answer fits a page, dies on an empty answer,
 and else picks a record of the answer. All walks run at once: values are hashes of (seed, walk, input), and the
-stop level is read off the table of prefix counts by one equi-join a level.
+stop level is read off one table of counts, keyed by the set of bound inputs and their values, by one equi-join a level.
+Records are numbered once inside the answers where walks end, and a walk's pick is an equi-join with those numbers.
 """
 
 from __future__ import annotations
 
 from itertools import permutations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from deepsample.functions.draws import SEED, draw_key
+from deepsample.functions.draws import SEED, draw_key, global_rank
+from deepsample.plans.lineage import cut
 from deepsample.sources.hidden import HiddenSource
 
 
 def domains(source: HiddenSource) -> dict[str, DataFrame]:
     """For each input its active values, numbered from 0: a table of the form's choices."""
     frame = source.frame()
-    return {c: frame.select(c).distinct().withColumn("pos", F.row_number().over(Window.orderBy(c)) - 1) for c in source.cell_columns}
+    return {c: global_rank(frame.select(c).distinct(), F.col(c), [c], "__rank").withColumn("pos", (F.col("__rank") - 1).cast("int")).drop("__rank") for c in source.cell_columns}
 
 
 def walks(source: HiddenSource, n_walks: int, seed: int = SEED, order: str = "fixed", page_size: int | None = None) -> DataFrame:
     """One row a walk: walk, stop_level, cnt, domain_product, queries, fate (stop, overflow, dead), key, y.
 
-    order="random" permutes the inputs for each walk (few inputs: every permutation is a branch of the plan).
+    order="random" permutes the inputs for each walk.
     """
     spark, cols = source.df.sparkSession, source.cell_columns
     page = page_size or source.page_size or 1
-    sizes, values = {}, spark.range(n_walks).select(F.col("id").alias("walk"))
+    now = spark.range(n_walks).select(F.col("id").alias("walk"))
     for c, d in domains(source).items():
-        d = d.select("pos", F.col(c).alias(f"v_{c}"), F.count(F.lit(1)).over(Window.partitionBy(F.lit(1))).alias(f"size_{c}"))
-        size = d.agg(F.max(f"size_{c}").alias(f"d_{c}"))
-        values = values.crossJoin(F.broadcast(size)).withColumn("pos", F.floor(draw_key(seed, f"walk-{c}", "walk") * F.col(f"d_{c}")).cast("int")).join(d.select("pos", f"v_{c}"), "pos").drop("pos")
-        sizes[c] = f"d_{c}"
-    if order == "fixed":
-        return _run(source, values, cols, sizes, page, seed)
-    orders = list(permutations(cols))
-    values = values.withColumn("o", F.floor(draw_key(seed, "walk-order", "walk") * len(orders)).cast("int"))
-    out = None
-    for i, p in enumerate(orders):
-        part = _run(source, values.where(F.col("o") == i).drop("o"), list(p), sizes, page, seed)
-        out = part if out is None else out.unionByName(part)
-    return out
-
-
-def _run(source: HiddenSource, values: DataFrame, cols: list[str], sizes: dict, page: int, seed: int) -> DataFrame:
-    frame = source.frame()
-    now = values
+        d = cut(d)
+        now = now.withColumn(f"d_{c}", F.lit(d.count()))
+        now = now.withColumn("pos", F.floor(draw_key(seed, f"walk-{c}", "walk") * F.col(f"d_{c}")).cast("int")).join(d.select("pos", F.col(c).alias(f"v_{c}")), "pos").drop("pos")
+    # The inputs bound after so many steps, as bits.
+    orders = list(permutations(range(len(cols)))) if order == "random" else [tuple(range(len(cols)))]
+    masks = [[sum(1 << i for i in p[:level]) for p in orders] for level in range(1, len(cols) + 1)]
+    which = F.floor(draw_key(seed, "walk-order", "walk") * len(orders)).cast("int") if order == "random" else F.lit(0)
+    table = source.prefix_counts("any" if order == "random" else "fixed", mask=True)
+    counts = cut(table.select(F.col("mask").alias("__mask"), *[F.col(c).alias(f"__{c}") for c in cols], "cnt"))
+    now = now.withColumn("__o", which)
     for level in range(1, len(cols) + 1):
-        bound = cols[:level]
-        counts = frame.groupBy(*bound).agg(F.count(F.lit(1)).alias(f"c{level}"))
-        on = [F.col(f"v_{c}") == F.col(f"p_{c}") for c in bound]
-        now = now.join(counts.select(*[F.col(c).alias(f"p_{c}") for c in bound], f"c{level}"), on, "left").drop(*[f"p_{c}" for c in bound])
-    stop, cnt = F.lit(len(cols)), F.coalesce(f"c{len(cols)}", F.lit(0))
-    product = F.lit(1.0)
-    for c in cols:
-        product = product * F.col(sizes[c])
-    best_product = product
+        now = now.withColumn(f"m{level}", F.get(F.array(*[F.lit(m) for m in masks[level - 1]]), F.col("__o")))
+        met = [F.col("__mask") == F.col(f"m{level}"), *[F.col(f"__{c}").eqNullSafe(F.when(_bound(F.col(f"m{level}"), i), F.col(f"v_{c}"))) for i, c in enumerate(cols)]]
+        now = now.join(counts, met, "left").withColumn(f"c{level}", F.coalesce("cnt", F.lit(0))).drop("cnt", "__mask", *[f"__{c}" for c in cols])
+    stop, cnt, mask = F.lit(len(cols)), F.col(f"c{len(cols)}"), F.col(f"m{len(cols)}")
     for level in range(len(cols) - 1, 0, -1):
-        here = F.coalesce(f"c{level}", F.lit(0))
-        product = F.lit(1.0)
-        for c in cols[:level]:
-            product = product * F.col(sizes[c])
-        fits = here <= page
-        stop, cnt, best_product = F.when(fits, level).otherwise(stop), F.when(fits, here).otherwise(cnt), F.when(fits, product).otherwise(best_product)
-    ended = now.select(
-        "walk", *[f"v_{c}" for c in cols], stop.cast("int").alias("stop_level"), cnt.cast("long").alias("cnt"), best_product.alias("domain_product"), stop.cast("long").alias("queries")
-    ).withColumn("fate", F.when(F.col("cnt") == 0, "dead").when(F.col("cnt") > page, "overflow").otherwise("stop"))
-    pick = F.floor(draw_key(seed, "walk-pick", "walk") * F.col("cnt")) + 1
+        fits = F.col(f"c{level}") <= page
+        stop, cnt, mask = F.when(fits, level).otherwise(stop), F.when(fits, F.col(f"c{level}")).otherwise(cnt), F.when(fits, F.col(f"m{level}")).otherwise(mask)
+    product = F.lit(1.0)
+    for i, c in enumerate(cols):
+        product = product * F.when(_bound(F.col("mask"), i), F.col(f"d_{c}")).otherwise(1)
+    fate = F.when(F.col("cnt") == 0, "dead").when(F.col("cnt") > page, "overflow").otherwise("stop")
+    ended = now.select("walk", *[f"v_{c}" for c in cols], *[f"d_{c}" for c in cols], stop.cast("int").alias("stop_level"), cnt.cast("long").alias("cnt"), mask.alias("mask"))
+    ended = cut(ended.select("walk", "mask", *[f"v_{c}" for c in cols], "stop_level", "cnt", product.alias("domain_product"), F.col("stop_level").cast("long").alias("queries"), fate.alias("fate")))
+    picks = ended.where("cnt > 0").withColumn("pick", F.floor(draw_key(seed, "walk-pick", "walk") * F.col("cnt")) + 1)
     found = None
-    for level in range(1, len(cols) + 1):
-        bound = cols[:level]
-        here = ended.where((F.col("stop_level") == level) & (F.col("cnt") > 0)).withColumn("pick", pick)
-        # Only answers of walks that stop here are ranked.
-        answers = here.join(frame, [F.col(f"v_{c}") == F.col(c) for c in bound])
-        ranked = answers.withColumn("rn", F.row_number().over(Window.partitionBy("walk").orderBy("key"))).where("rn = pick").select("walk", "key", "y")
-        found = ranked if found is None else found.unionByName(ranked)
-    return ended.drop(*[f"v_{c}" for c in cols]).join(found, "walk", "left")
+    for m in sorted({m for by_level in masks for m in by_level}):
+        bound = [c for i, c in enumerate(cols) if m >> i & 1]
+        here = picks.where(F.col("mask") == m).select("walk", "pick", *[F.col(f"v_{c}").alias(c) for c in bound])
+        # Only answers where walks end are numbered, each once, however many walks end there.
+        answers = source.frame().join(here.select(*bound).distinct(), bound, "left_semi")
+        numbered = answers.withColumn("pick", F.row_number().over(Window.partitionBy(*bound).orderBy("key")).cast("long"))
+        part = here.join(numbered, [*bound, "pick"]).select("walk", "key", "y")
+        found = part if found is None else found.unionByName(part)
+    return ended.drop("mask", *[f"v_{c}" for c in cols]).join(found, "walk", "left")
+
+
+def _bound(mask: Column, i: int) -> Column:
+    return mask.bitwiseAND(F.lit(1 << i)) != 0
 
 
 def reject(walked: DataFrame, rejection: str = "exact", scale: float | None = None, seed: int = SEED) -> DataFrame:

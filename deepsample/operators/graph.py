@@ -36,6 +36,8 @@ def components(links: DataFrame, one_task_links: int = ONE_TASK_LINKS, max_round
         if got == mark:
             break
         mark = got
+    else:
+        raise RuntimeError(f"components did not settle in {max_rounds} rounds")
     rooted = now.select(F.col("a").alias("node"), F.col("b").alias("root"))
     alone = links.select(F.col("a").alias("node")).union(links.select("b")).distinct().join(rooted, "node", "left_anti")
     return rooted.unionByName(alone.select("node", F.col("node").alias("root")))

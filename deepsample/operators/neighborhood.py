@@ -19,6 +19,9 @@ from deepsample.sources.hidden import HiddenSource, is_hit
 
 from . import neighbors
 
+#: Draws that one task numbers; more are ranked in bins.
+ONE_TASK_DRAWS = 1_000_000
+
 
 @dataclass(frozen=True)
 class Quantile:
@@ -54,31 +57,51 @@ def initial(source: HiddenSource, k: int | None, n: int | None, eta, seed: int =
     """The draws until the k-th hit or the n-th record, whichever comes first.
 
     draw_no, draw_key, key, y, hit, inputs, l (hits), size, stop_rule. The k hits of least draw key tell where to stop, so both
-    rules are a top-k or top-n (each task keeps k or n rows) and a filter; no full sort and no loop.
+    rules are a top-k or top-n (each task keeps k or n rows) and a filter; no full sort and no loop. The draws are kept
+    once, so the source is read once for the hits and once for the draws.
     With by_runs (column run), every run draws on its own, by its own keys.
     """
-    by = ["run"] if by_runs is not None else []
     frame = source.frame()
-    if by:
-        frame = frame.crossJoin(F.broadcast(by_runs))
-    keyed = frame.withColumn("draw_key", draw_key(seed, "srs", *by, "key")).withColumn("hit", is_hit(F.col("y"), eta, side))
-    order = Window.partitionBy(*by).orderBy("draw_key", "key")
-    base = keyed
-    if n is not None:
-        base = keyed.withColumn("__r", F.row_number().over(order)).where(F.col("__r") <= n).drop("__r") if by else keyed.orderBy("draw_key", "key").limit(n)
-    if k is not None:
-        hits = base.where("hit").select(*by, "draw_key", "key")
-        first = hits.withColumn("__r", F.row_number().over(order)).where(F.col("__r") <= k) if by else hits.orderBy("draw_key", "key").limit(k)
-        last = first.groupBy(*by).agg(F.max(F.struct("draw_key", "key")).alias("last"), F.count(F.lit(1)).alias("l_k"))
-        joined = base.join(last, by, "left") if by else base.join(F.broadcast(last))  # one row
-        base = joined.where((F.coalesce("l_k", F.lit(0)) < k) | (F.struct("draw_key", "key") <= F.col("last"))).drop("last", "l_k")
-    if n is None and not by:  # with fewer than k hits this is the whole table: no window over one partition
-        numbered = global_rank(base, F.col("draw_key"), ["draw_key", "key"], "draw_no").withColumn("draw_no", F.col("draw_no").cast("int"))
+    if by_runs is not None:
+        return _initial_runs(frame.crossJoin(F.broadcast(by_runs)), k, n, eta, seed, side)
+    keyed = frame.withColumn("draw_key", draw_key(seed, "srs", "key")).withColumn("hit", is_hit(F.col("y"), eta, side))
+    base = keyed if n is None else keyed.orderBy("draw_key", "key").limit(n)
+    if k is not None and n is None:
+        first = base.where("hit").orderBy("draw_key", "key").limit(k).agg(F.max(F.struct("draw_key", "key")).alias("last"), F.count(F.lit(1)).alias("l")).first()
+        if first.l >= k:
+            base = base.where((F.col("draw_key") < first.last.draw_key) | (F.col("draw_key") == first.last.draw_key) & (F.col("key") <= first.last.key))
+    base = cut(base)
+    size = base.count()
+    if size <= ONE_TASK_DRAWS:  # the same numbers either way
+        numbered = base.withColumn("draw_no", F.row_number().over(Window.orderBy("draw_key", "key")))
     else:
-        numbered = base.withColumn("draw_no", F.row_number().over(order))
-    counts = numbered.groupBy(*by).agg(F.count_if("hit").alias("l"), F.count(F.lit(1)).alias("size"))
-    out = numbered.join(counts, by) if by else numbered.crossJoin(F.broadcast(counts))
-    return out.withColumn("stop_rule", F.when(F.col("l") == (k if k is not None else -1), "hits").otherwise("cap"))
+        numbered = global_rank(base, F.col("draw_key"), ["draw_key", "key"], "draw_no").withColumn("draw_no", F.col("draw_no").cast("int"))
+    if k is not None and n is not None:
+        last = base.where("hit").orderBy("draw_key", "key").limit(k).agg(F.max(F.struct("draw_key", "key")).alias("last"), F.count(F.lit(1)).alias("l_k"))
+        numbered = numbered.join(F.broadcast(last)).where((F.col("l_k") < k) | (F.struct("draw_key", "key") <= F.col("last"))).drop("last", "l_k")  # one row
+    counts = numbered.agg(F.count_if("hit").alias("l"), F.count(F.lit(1)).alias("size"))
+    return _ruled(numbered.crossJoin(F.broadcast(counts)), k)
+
+
+def _ruled(draws: DataFrame, k: int | None) -> DataFrame:
+    return draws.withColumn("stop_rule", F.when(F.col("l") == (k if k is not None else -1), "hits").otherwise("cap"))
+
+
+def _initial_runs(frame: DataFrame, k: int | None, n: int | None, eta, seed: int, side: str) -> DataFrame:
+    """The draws of every run: windows of one partitioning, so one shuffle and sort."""
+    keyed = frame.withColumn("draw_key", draw_key(seed, "srs", "run", "key")).withColumn("hit", is_hit(F.col("y"), eta, side))
+    order, whole = Window.partitionBy("run").orderBy("draw_key", "key"), Window.partitionBy("run")
+    if n is None and k is not None:  # a run's draws end with its k-th hit: what comes later is not moved
+        first = keyed.where("hit").select("run", "draw_key", "key").withColumn("__r", F.row_number().over(order)).where(F.col("__r") <= k)
+        last = first.groupBy("run").agg(F.max(F.struct("draw_key", "key")).alias("last"), F.count(F.lit(1)).alias("l_k"))
+        keyed = keyed.join(last, "run", "left").where((F.coalesce("l_k", F.lit(0)) < k) | (F.struct("draw_key", "key") <= F.col("last"))).drop("last", "l_k")
+    drawn = keyed.withColumn("draw_no", F.row_number().over(order))
+    if n is not None:
+        drawn = drawn.where(F.col("draw_no") <= n)
+        if k is not None:
+            before = F.coalesce(F.sum(F.col("hit").cast("int")).over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+            drawn = drawn.withColumn("__before", before).where(F.col("__before") < k).drop("__before")
+    return _ruled(drawn.withColumn("l", F.sum(F.col("hit").cast("long")).over(whole)).withColumn("size", F.count(F.lit(1)).over(whole)), k)
 
 
 def initial_from_walks(source: HiddenSource, accepted: DataFrame, k: int | None, n: int | None, eta, side: str = "upper") -> DataFrame:

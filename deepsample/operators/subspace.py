@@ -7,6 +7,8 @@ sample a group-limited ranking (each task keeps n1 + n2 rows a sub-space), n_i a
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -14,6 +16,8 @@ from pyspark.sql.window import Window
 from deepsample.functions.draws import SEED, draw_key
 from deepsample.sources.hidden import HiddenSource, is_hit
 
+CHOICE_BINS = 4096
+
 
 def partition(source: HiddenSource, width: dict[str, int] | int = 1, attrs: list[str] | None = None) -> DataFrame:
     """The source's records with `subspace`: categorical values, and numeric bins grouped by width."""
@@ -34,9 +38,17 @@ def choose(parts: DataFrame, m: int | None = None, fraction: float | None = None
     ordered = keys.withColumn("__u", draw_key(seed, "subspace", "subspace"))
     if m is not None:
         return ordered.orderBy("__u", "subspace").limit(m).select("subspace")
-    total = keys.agg(F.ceil(F.count(F.lit(1)) * fraction).alias("__m"))
-    ranked = ordered.withColumn("__r", F.row_number().over(Window.orderBy("__u", "subspace")))  # one row a sub-space
-    return ranked.crossJoin(F.broadcast(total)).where("__r <= __m").select("subspace")
+    # Bins of the uniform key tell where the m-th smallest lies; only its bin is sorted.
+    binned = ordered.withColumn("__b", F.floor(F.col("__u") * CHOICE_BINS).cast("int"))
+    counts = dict(binned.groupBy("__b").count().collect())  # at most CHOICE_BINS rows
+    left = math.ceil(sum(counts.values()) * fraction)
+    for at in sorted(counts):
+        if left <= counts[at]:
+            break
+        left -= counts[at]
+    else:
+        return keys
+    return binned.where(F.col("__b") < at).select("subspace").unionByName(binned.where(F.col("__b") == at).orderBy("__u", "subspace").limit(left).select("subspace"))
 
 
 def sample(parts: DataFrame, chosen: DataFrame, n1: int, n2: int, eta, seed: int = SEED, side: str = "upper", pages: int | None = None, page_size: int | None = None, by: list[str] = []) -> DataFrame:  # noqa: B006
@@ -45,7 +57,7 @@ def sample(parts: DataFrame, chosen: DataFrame, n1: int, n2: int, eta, seed: int
     if pages is not None and page_size:
         most = min(most, pages * page_size)
     on = [*by, "subspace"]
-    inside = parts.join(F.broadcast(chosen) if not by else chosen, on, "left_semi")
+    inside = parts.join(chosen, on, "left_semi")  # a share of all sub-spaces: broadcast only if the planner finds it small
     ranked = inside.withColumn("__u", draw_key(seed, "record", *by, "key")).withColumn("rn", F.row_number().over(Window.partitionBy(*on).orderBy("__u", "key"))).where(F.col("rn") <= most)
     flagged = ranked.withColumn("hit", is_hit(F.col("y"), eta, side))
     second = F.max(F.col("hit") & (F.col("rn") <= n1)).over(Window.partitionBy(*on))
@@ -55,7 +67,7 @@ def sample(parts: DataFrame, chosen: DataFrame, n1: int, n2: int, eta, seed: int
 def sizes(parts: DataFrame, chosen: DataFrame, by: list[str] = []) -> DataFrame:  # noqa: B006
     """(subspace, n_i) of the chosen sub-spaces, by a partial aggregate; 0 for empty ones."""
     on = [*by, "subspace"]
-    counted = parts.join(F.broadcast(chosen) if not by else chosen, on, "left_semi").groupBy(*on).agg(F.count(F.lit(1)).alias("n_i"))
+    counted = parts.join(chosen, on, "left_semi").groupBy(*on).agg(F.count(F.lit(1)).alias("n_i"))
     return chosen.join(counted, on, "left").select(*on, F.coalesce("n_i", F.lit(0)).alias("n_i"))
 
 

@@ -121,8 +121,11 @@ class HiddenSource:
             aggs += [F.count_if(hit).alias(f"hits_{i}"), *(f(F.when(hit, F.col("y"))).alias(f"hit_{n}_{i}") for n, f in (("sum", F.sum), ("max", F.max), ("min", F.min)))]
         return self.frame().groupBy(*self.cell_columns, *self.group_columns).agg(*aggs)
 
-    def prefix_counts(self, order: str | list[str] = "fixed") -> DataFrame:
-        """Counts of the query tree: level, the bound inputs (null where free) and cnt. order="any" holds every subset of inputs."""
+    def prefix_counts(self, order: str | list[str] = "fixed", mask: bool = False) -> DataFrame:
+        """Counts of the query tree: level, the bound inputs (null where free) and cnt. order="any" holds every subset of inputs.
+
+        With mask, also which inputs are bound, as bits in the order of the inputs.
+        """
         cols = self.cell_columns
         frame = self.frame().select(*cols)
         grouped = frame.cube(*cols) if order == "any" else frame.rollup(*(order if isinstance(order, list) else cols))
@@ -131,7 +134,10 @@ class HiddenSource:
         level = bound[0]
         for b in bound[1:]:
             level = level + b
-        return grouped.agg(F.count(F.lit(1)).alias("cnt"), level.alias("level")).select("level", *cols, "cnt")
+        bits = F.lit(0)
+        for i, c in enumerate(cols):
+            bits = bits + (1 - F.grouping(c)).cast("int") * (1 << i)
+        return grouped.agg(F.count(F.lit(1)).alias("cnt"), level.alias("level"), bits.alias("mask")).select("level", *cols, "cnt", *["mask"] * mask)
 
 
 def is_hit(y: Column, eta, side: str = "upper") -> Column:
