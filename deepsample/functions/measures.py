@@ -74,10 +74,10 @@ def factor(baseline_aer: Column, method_aer: Column) -> Column:
     return F.try_divide(baseline_aer, method_aer)
 
 
-def tradeoff(plain: DataFrame, tuned: DataFrame, by: list[str]) -> DataFrame:
-    """Share of direct units saved by the tuned runs and the change of error, from paired frames (direct, aer)."""
-    a, b = plain.select(*by, F.col("direct").alias("d0"), F.col("aer").alias("e0")), tuned.select(*by, F.col("direct").alias("d1"), F.col("aer").alias("e1"))
-    return a.join(b, by).select(*by, (1 - F.col("d1") / F.col("d0")).alias("saving"), (F.col("e1") - F.col("e0")).alias("aer_change"))
+def tradeoff(plain: DataFrame, tuned: DataFrame, by: list[str], keep: list[str] = []) -> DataFrame:  # noqa: B006
+    """Share of direct units saved by the tuned runs and the change of error, from frames (direct, aer) paired by `by`; keep: columns of tuned."""
+    a, b = plain.select(*by, F.col("direct").alias("d0"), F.col("aer").alias("e0")), tuned.select(*by, *keep, F.col("direct").alias("d1"), F.col("aer").alias("e1"))
+    return a.join(b, by).select(*by, *keep, (1 - F.col("d1") / F.col("d0")).alias("saving"), (F.col("e1") - F.col("e0")).alias("aer_change"))
 
 
 def quantile_of(source: HiddenSource, value: Column | float) -> DataFrame:

@@ -1,6 +1,6 @@
 """All registered queries of the engine."""
 
-from . import samplers, surface  # noqa: F401  register
+from . import samplers, surface, workloads  # noqa: F401  register
 from .registry import ORACLES, QUERIES
 
 __all__ = ["ORACLES", "QUERIES"]

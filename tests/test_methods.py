@@ -11,6 +11,7 @@ from deepsample.functions import measures
 from deepsample.functions.draws import draw_key, global_rank, srs
 from deepsample.operators import drilldown, estimators, graph, neighborhood, neighbors, subspace
 from deepsample.queries import QUERIES
+from deepsample.operators.neighborhood import Quantile
 from deepsample.queries.samplers import ADAPTIVE, ETA, K
 from deepsample.sources import fixtures as fx
 from deepsample.sources.hidden import Budget, HiddenSource, InputAttr
@@ -256,13 +257,110 @@ def test_presets_and_directions(spark, sf):
     for agg in ("avg", "max"):
         assert got["skew7", "sub-space", agg] < got["skew7", "srs", agg]
     assert got["skew7", "neighbourhood", "max"] < 0.5 * got["skew7", "srs", "max"]
-    assert got["skew7", "neighbourhood", "avg"] <= got["skew7", "srs", "avg"] * 1.02
+    # At equal initial draws; at equal cost the collateral units are better spent on plain draws (README).
+    s = x.population(spark, sf, "skew7")
+    n, exact = x._share(s, 0.05), measures.truth(s)
+    error = lambda r: {e.agg: e.mean_aer for e in x.summary("", "", "", r, exact, []).collect()}["avg"]
+    assert error(x.neighborhood_runs(s, [8], n, Quantile(0.95).value(s), 30)) <= error(x.srs_runs(s, [n], 30)) * 1.02
     by_fraction = {r.param["fraction"]: r for r in x.w10_fraction(spark, sf, runs=30, fractions=(0.1, 0.6), sets=("skew3",)).collect() if r.agg == "avg"}
     assert by_fraction[0.6].mean_aer < by_fraction[0.1].mean_aer and by_fraction[0.6].direct > by_fraction[0.1].direct
     by_k = {r.param["k"]: r.mean_aer for r in x.w05_k_eta(spark, sf, runs=60, ks=(2, 8), quantiles=(0.9,), sets=("skew3",)).collect() if r.agg == "avg"}
     assert by_k[8] < by_k[2]
 
 
+def test_methods_are_compared_at_equal_cost(spark, sf):
+    """The budget bounds the mean of all direct units, and every method spends the same, within a unit or 2 %."""
+    from deepsample.plans import experiments as x
+
+    rows = x.w13_size_sweep(spark, sf, runs=40, sizes=(50, 100), sets=("sales", "priced")).collect() + x.w12_three_methods(spark, sf, runs=40, skews=(5,)).collect()
+    for r in rows:
+        same = {q.method: q.direct for q in rows if (q.workload, q.dataset, q.param, q.agg) == (r.workload, r.dataset, r.param, r.agg)}
+        assert set(same) == {"srs", "neighbourhood", "sub-space"}
+        assert max(same.values()) - min(same.values()) <= max(1.0, 0.02 * same["neighbourhood"])
+        assert r.factor is None or r.method != "srs" or r.factor == 1.0
+    assert all(r.direct <= r.param["budget"] for r in rows if r.method == "neighbourhood" and r.dataset != "sales")
+
+
+def test_spending_is_the_cost_of_every_prefix(spark, sf):
+    from deepsample.plans import experiments as x
+
+    s = x.population(spark, sf, "skew5")
+    eta, k, runs = Quantile(0.9).value(s), 4, 6
+    labelled = neighborhood.labelled_cells(s, eta)
+    got = {r.draw_no: r.direct for r in x.spending(s, k, 60, eta, runs, labelled).collect()}
+    draws = neighborhood.initial(s, k, 60, eta, by_runs=spark.range(runs).withColumnRenamed("id", "run"))
+    nets = neighborhood.expand(draws, s, eta, labelled=labelled)
+    for n in (1, 7, 20, 60):
+        spent = neighborhood.costs(nets.where(F.col("draw_no") <= n), s, ["run"]).agg(F.avg("direct")).first()[0]
+        assert got[n] == pytest.approx(spent)
+
+
+@pytest.mark.parametrize("rule", ["global", "inverse", "fixed"])
+def test_poststratified_by_brute_force(spark, sf, rule):
+    s = fx.skew_source(spark, sf, 3, ("a2",))
+    for k, step in ((8, 30.0), (4, 60.0), (3, 500.0)):
+        nets = neighborhood.expand_adaptive(neighborhood.initial(s, k, None, 420.0), s, 420.0, neighborhood.Adaptive(step=step, lower=2, upper=20), k)
+        rows = nets.collect()
+        want, run_l = 0.0, sum(r.hit for r in rows)
+        for level in {r.eta_level for r in rows}:
+            own = [r for r in rows if r.eta_level == level]
+            hits, rest = [r.net_sum / r.net_cnt for r in own if r.hit], [float(r.y) for r in own if not r.hit]
+            plain = sum(hits + rest) / len(own)
+            inverse = {"global": run_l == k and len(hits) >= 2, "inverse": len(hits) >= 2, "fixed": False}[rule]
+            if inverse and rest:
+                share = (len(hits) - 1) / (len(own) - 1)
+                plain = share * sum(hits) / len(hits) + (1 - share) * sum(rest) / len(rest)
+            want += plain * len(own) / len(rows)
+        assert estimators.est_poststratified(nets, k, stratum_rule=rule).first().estimate == pytest.approx(want)
+
+
+def test_moving_limits_save_units(spark, sf):
+    from deepsample.plans import experiments as x
+
+    rows = x.w09_poststrat(spark, sf, runs=10, steps=(0.0, 0.25), sets=("skew3",)).collect()
+    by_step = {(r.agg, r.param["step"]): r for r in rows}
+    assert by_step["avg", 0.0].saving == 0.0 and by_step["avg", 0.0].aer_change == 0.0
+    for (agg, step), r in by_step.items():
+        base = by_step[agg, 0.0]
+        assert r.saving == pytest.approx(1 - r.direct / base.direct) and r.aer_change == pytest.approx(r.mean_aer - base.mean_aer)
+
+
+def test_ranks_of_skewed_tied_and_text_values(spark):
+    rng = __import__("random").Random(3)
+    rows = [(i, rng.choice([None, 0.0, 1.0, 1e-9 * i, 10.0 ** rng.randint(-30, 30)]), rng.choice(["", "a", "é", "abcdefgh", "abcdefgi", None, str(i)])) for i in range(3000)]
+    df = spark.createDataFrame(rows, "key long, v double, s string").repartition(7)
+    for column, order in (("v", lambda r: (r[1] is not None, r[1] or 0.0, r[0])), ("s", lambda r: (r[2] is not None, (r[2] or "").encode(), r[0]))):
+        got = {r.key: r.rank for r in global_rank(df, F.col(column), [column, "key"], "rank").collect()}
+        assert got == {r[0]: n for n, r in enumerate(sorted(rows, key=order), 1)}
+    bins = global_rank(spark.range(20_000).withColumn("v", F.exp(F.col("id") / 100.0)), F.col("v"), ["id"], "rank")
+    assert bins.where("rank <> id + 1").count() == 0
+
+
+def test_oversampling_widens_until_it_holds_enough(spark, sf):
+    frame = fx.skew_source(spark, sf, 5).frame()
+    rows, want = frame.count(), [r.key for r in srs(frame, 50).orderBy("draw_no").collect()]
+    for factor in (0.01, 0.5, 1.0, 1.2, 100.0):
+        assert [r.key for r in srs(frame, 50, oversample=factor, rows=rows).orderBy("draw_no").collect()] == want
+
+
+def test_share_of_subspaces_by_key_equals_a_full_sort(spark, sf):
+    parts = subspace.partition(fx.skew_source(spark, sf, 5, ("a2", "a6")))
+    keys = sorted((r.u, r.subspace) for r in parts.select("subspace").distinct().withColumn("u", draw_key(42, "subspace", "subspace")).collect())
+    for fraction in (0.001, 0.3, 0.77, 1.0):
+        got = {r.subspace for r in subspace.choose(parts, fraction=fraction).collect()}
+        assert got == {k for _, k in keys[: math.ceil(len(keys) * fraction)]}
+
+
+def test_unsettled_components_raise(spark):
+    from deepsample.operators import graph
+
+    chain = spark.range(60).select(F.col("id").alias("a"), (F.col("id") + 1).alias("b"))
+    with pytest.raises(RuntimeError):
+        graph.components(chain, one_task_links=0, max_rounds=1)
+    assert graph.components(chain, one_task_links=0).where("root <> 0").count() == 0
+    assert {tuple(r) for r in graph.components(chain, one_task_links=60).collect()} == {tuple(r) for r in graph.components(chain, one_task_links=59).collect()}
+
+
 def test_workloads_read_whole_tables(spark, sf):
     from deepsample.plans import experiments as x
     from deepsample.sources.tables import load

@@ -1,5 +1,7 @@
 """API, SQL entry, form source, sinks and streams."""
 
+import datetime
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -110,10 +112,13 @@ def _drain(stream, name, mode="append"):
 def test_stream_windows_equal_batch(spark, event_files):
     path, batch = event_files
     for name, how in (("tumbling", {}), ("sliding", {"slide": "30 minutes"}), ("sessions", {"gap": "20 minutes"})):
-        got = _drain(windows.window_estimates(windows.once_each(windows.stream_events(spark, path, 9), "30 days"), lateness=None, **how), name, "complete" if name != "sessions" else "append")
+        got = _drain(windows.window_estimates(windows.once_each(windows.stream_events(spark, path, 9), "30 days" if name != "sessions" else "1 second"), lateness=None, **how), name, "complete" if name != "sessions" else "append")
         want = windows.window_estimates(batch, **how)
-        if name != "sessions":
-            assert sorted(map(tuple, got.collect()), key=repr) == sorted(map(tuple, want.collect()), key=repr)
+        if name == "sessions":  # append mode sends a session when the watermark has passed it; the last ones stay open
+            closed = batch.agg(F.max("ts")).first()[0] - datetime.timedelta(minutes=5)
+            got, want = got.where(F.col("window_end") < closed), want.where(F.col("window_end") < closed)
+            assert want.count() > 5
+        assert sorted(map(tuple, got.collect()), key=repr) == sorted(map(tuple, want.collect()), key=repr)
 
 
 def test_stream_joins_and_cells(spark, event_files, tmp_path):
@@ -195,11 +200,14 @@ def test_remaining_measures(spark, sf):
 
 
 def test_workloads_reduce_repetitions_only(monkeypatch):
+    """Beside the repetitions only the limits are given, which the SQL twins need as numbers; no grid is cut."""
     from deepsample.plans import experiments
-    from deepsample.queries import QUERIES
+    from deepsample.queries import QUERIES, workloads
 
-    for name in ("w05_k_eta", "w08_bias", "w09_poststrat", "w12_three_methods", "w13_size_sweep"):
+    monkeypatch.setattr(workloads, "_flat", lambda df, params=(): experiments.union_of_nothing)
+    for name in ("w03_srs_skew", "w05_k_eta", "w07_skew", "w08_bias", "w09_poststrat", "w10_fraction", "w11_subspace_skew", "w12_three_methods", "w13_size_sweep", "w14_variance", "w15_proximity", "w17_selectivity", "w18_control"):
         given = {}
         monkeypatch.setattr(experiments, name, lambda spark, sf_dir, **how: given.update(how))  # noqa: B023
+        monkeypatch.setattr(experiments, "union_of_nothing", type("Nothing", (), {"withColumnRenamed": lambda self, *a: self})(), raising=False)
         QUERIES[name](None, None)
-        assert set(given) == {"runs"}
+        assert "runs" in given and set(given) <= {"runs", "etas"}

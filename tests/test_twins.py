@@ -35,5 +35,5 @@ def test_twin(spark, sf, duck, name):
 
 
 def test_every_query_has_a_twin_or_a_test():
-    tested = {"drilldown_random_order", "srs_by_walks", "neighborhood_adaptive", "neighborhood_poststratified", "sketch_report", "api_estimates", "api_sql", "neighborhood_from_walks"}
-    assert {q for q in QUERIES if q not in ORACLES and not q.startswith("w")} <= tested
+    tested = {"drilldown_random_order", "srs_by_walks", "neighborhood_adaptive", "neighborhood_poststratified", "sketch_report", "api_estimates", "api_sql", "neighborhood_from_walks", "w09_poststrat"}
+    assert {q for q in QUERIES if q not in ORACLES} <= tested
