@@ -53,17 +53,19 @@ def limit_value(source: HiddenSource, eta, side: str = "upper") -> float:
     return eta.value(source, side) if isinstance(eta, Quantile) else eta
 
 
-def initial(source: HiddenSource, k: int | None, n: int | None, eta, seed: int = SEED, side: str = "upper", by_runs: DataFrame | None = None) -> DataFrame:
+def initial(source: HiddenSource, k: int | None, n: int | None, eta, seed: int = SEED, side: str = "upper", by_runs: DataFrame | None = None, by: list[str] | None = None) -> DataFrame:
     """The draws until the k-th hit or the n-th record, whichever comes first.
 
     draw_no, draw_key, key, y, hit, inputs, l (hits), size, stop_rule. The k hits of least draw key tell where to stop, so both
     rules are a top-k or top-n (each task keeps k or n rows) and a filter; no full sort and no loop. The draws are kept
     once, so the source is read once for the hits and once for the draws.
-    With by_runs (column run), every run draws on its own, by its own keys.
+    With by_runs (column run), every run draws on its own, by its own keys; with by, so does every group of records.
     """
     frame = source.frame()
     if by_runs is not None:
-        return _initial_runs(frame.crossJoin(F.broadcast(by_runs)), k, n, eta, seed, side)
+        return _initial_runs(frame.crossJoin(F.broadcast(by_runs)), k, n, eta, seed, side, ["run"])
+    if by:
+        return _initial_runs(frame, k, n, eta, seed, side, by)
     keyed = frame.withColumn("draw_key", draw_key(seed, "srs", "key")).withColumn("hit", is_hit(F.col("y"), eta, side))
     base = keyed if n is None else keyed.orderBy("draw_key", "key").limit(n)
     if k is not None and n is None:
@@ -87,14 +89,14 @@ def _ruled(draws: DataFrame, k: int | None) -> DataFrame:
     return draws.withColumn("stop_rule", F.when(F.col("l") == (k if k is not None else -1), "hits").otherwise("cap"))
 
 
-def _initial_runs(frame: DataFrame, k: int | None, n: int | None, eta, seed: int, side: str) -> DataFrame:
-    """The draws of every run: windows of one partitioning, so one shuffle and sort."""
-    keyed = frame.withColumn("draw_key", draw_key(seed, "srs", "run", "key")).withColumn("hit", is_hit(F.col("y"), eta, side))
-    order, whole = Window.partitionBy("run").orderBy("draw_key", "key"), Window.partitionBy("run")
+def _initial_runs(frame: DataFrame, k: int | None, n: int | None, eta, seed: int, side: str, by: list[str]) -> DataFrame:
+    """The draws of every run or group: windows of one partitioning, so one shuffle and sort."""
+    keyed = frame.withColumn("draw_key", draw_key(seed, "srs", *by, "key")).withColumn("hit", is_hit(F.col("y"), eta, side))
+    order, whole = Window.partitionBy(*by).orderBy("draw_key", "key"), Window.partitionBy(*by)
     if n is None and k is not None:  # a run's draws end with its k-th hit: what comes later is not moved
-        first = keyed.where("hit").select("run", "draw_key", "key").withColumn("__r", F.row_number().over(order)).where(F.col("__r") <= k)
-        last = first.groupBy("run").agg(F.max(F.struct("draw_key", "key")).alias("last"), F.count(F.lit(1)).alias("l_k"))
-        keyed = keyed.join(last, "run", "left").where((F.coalesce("l_k", F.lit(0)) < k) | (F.struct("draw_key", "key") <= F.col("last"))).drop("last", "l_k")
+        first = keyed.where("hit").select(*by, "draw_key", "key").withColumn("__r", F.row_number().over(order)).where(F.col("__r") <= k)
+        last = first.groupBy(*by).agg(F.max(F.struct("draw_key", "key")).alias("last"), F.count(F.lit(1)).alias("l_k"))
+        keyed = keyed.join(last, by, "left").where((F.coalesce("l_k", F.lit(0)) < k) | (F.struct("draw_key", "key") <= F.col("last"))).drop("last", "l_k")
     drawn = keyed.withColumn("draw_no", F.row_number().over(order))
     if n is not None:
         drawn = drawn.where(F.col("draw_no") <= n)

@@ -9,11 +9,12 @@ from __future__ import annotations
 import re
 from dataclasses import dataclass, replace
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from deepsample.functions import measures
-from deepsample.functions.draws import SEED, srs
+from deepsample.functions.draws import SEED, draw_key, srs
 from deepsample.operators import drilldown, estimators, neighborhood, subspace
 from deepsample.operators.neighborhood import Adaptive, Quantile
 from deepsample.sources.hidden import HiddenSource, InputAttr
@@ -171,27 +172,62 @@ class Approx:
         size = subspace.est_size(sized, parts.agg(F.count_distinct("subspace").alias("M")))
         return sampled, avg, spent.crossJoin(hits).withColumn("stop_rule", F.lit("sub-spaces")), ("y", "y"), size
 
+    def observed(self) -> tuple[DataFrame, Observation]:
+        """run(), and an Observation that holds rows, direct units and cost once the result has been computed."""
+        seen = Observation("estimates")
+        return self.run().observe(seen, F.count(F.lit(1)).alias("rows"), F.max("direct").alias("direct"), F.max("cost_ms").alias("cost_ms")), seen
+
     def _grouped(self) -> DataFrame:
-        """Groups come from a source's declared values: group columns become sub-space inputs, and totals are kept by group."""
-        h, s = self.how, self.source
-        if not isinstance(h, SubSpace) or set(self.aggs) - {"avg", "max", "min"}:
-            raise ValueError("grouped estimates are made by SubSpace for avg, max and min")
+        """Groups come from a source's declared values: group columns become inputs of their own, and every group is sampled by itself.
+
+        Group columns, method, agg, estimate, and the group's direct, associated, queries and cost_ms.
+        """
+        if set(self.aggs) - {"avg", "max", "min"}:
+            raise ValueError("grouped estimates are made for avg, max and min")
+        s = self.source
         inputs = (*s.inputs, *[InputAttr(g, "categorical") for g in self.groups if g not in [a.name for a in s.inputs]])
         s = replace(s, inputs=inputs)
         by = [a.cell for a in inputs if a.name in self.groups]
+        kinds, spent = getattr(self, "_grouped_" + type(self.how).__name__.lower())(s, by)
+        out = None
+        for agg in self.aggs:
+            part = kinds[agg]().join(spent, by).select(*[F.col(c).alias(c[3:]) for c in by], "agg", "estimate", "direct", "associated", "queries", "cost_ms")
+            out = part if out is None else out.unionByName(part)
+        return out.withColumn("method", F.lit(type(self.how).__name__.lower()))
+
+    def _grouped_subspace(self, s: HiddenSource, by: list[str]):
+        h = self.how
         eta = neighborhood.limit_value(s, h.eta, h.side)
         parts = subspace.partition(s, h.width)
         keys = parts.select(*by, "subspace").distinct()
         chosen = subspace.choose(parts, m=h.m, fraction=None if h.m else h.fraction, seed=self.seed)
         sampled = subspace.sample(parts, chosen, h.n1, h.n2, eta, self.seed, h.side)
-        groups = subspace.groups(sampled, subspace.sizes(parts, chosen)).join(keys, "subspace")
-        totals = estimators.est_subspace_total(groups)
+        sized = subspace.sizes(parts, chosen)
+        totals = estimators.est_subspace_total(subspace.groups(sampled, sized).join(keys, "subspace"))
         kinds = {"avg": lambda: estimators.est_subspace_avg(totals, by), "max": lambda: estimators.est_max(totals, by, "max_y"), "min": lambda: estimators.est_min(totals, by, "min_y")}
-        out = None
-        for agg in self.aggs:
-            part = kinds[agg]().select(*[F.col(c).alias(c[3:]) for c in by], "agg", "estimate")
-            out = part if out is None else out.unionByName(part)
-        return out.withColumn("method", F.lit("subspace"))
+        return kinds, subspace.costs(sampled.select("subspace", *by), sized.join(keys, "subspace"), by, s.page_size or 50, self.delay_ms)
+
+    def _grouped_srs(self, s: HiddenSource, by: list[str]):
+        if self.how.mode != "ideal":
+            raise ValueError("grouped plain sampling takes ideal draws")
+        u = draw_key(self.seed, "srs", *by, "key")
+        ranked = s.frame().withColumn("draw_no", F.row_number().over(Window.partitionBy(*by).orderBy(u, "key")))
+        draws = cut(ranked.where(F.col("draw_no") <= self.how.n))  # n rows a group at most
+        kinds = {"avg": lambda: estimators.est_mean(draws, by), "max": lambda: estimators.est_max(draws, by), "min": lambda: estimators.est_min(draws, by)}
+        spent = draws.groupBy(*by).agg(F.count(F.lit(1)).alias("direct")).select(*by, "direct", F.lit(0).cast("long").alias("associated"), F.col("direct").alias("queries"), (F.col("direct") * self.delay_ms).alias("cost_ms"))
+        return kinds, spent
+
+    def _grouped_neighborhood(self, s: HiddenSource, by: list[str]):
+        """Networks do not leave a group, as a group column's category is its value."""
+        h = self.how
+        if h.policy is not None:
+            raise ValueError("grouped estimates take a fixed limit")
+        eta = neighborhood.limit_value(s, h.eta, h.side)
+        draws = cut(neighborhood.initial(s, h.k, h.n, eta, self.seed, h.side, by=by))
+        nets = cut(neighborhood.expand(draws, s, eta, h.side))
+        avg = (lambda: estimators.est_combined(nets, h.k, by)) if h.k else lambda: estimators.est_rule2(nets, by)
+        kinds = {"avg": avg, "max": lambda: estimators.est_max(nets, by, "net_max"), "min": lambda: estimators.est_min(nets, by, "net_min")}
+        return kinds, neighborhood.costs(nets, s, by, self.delay_ms).select(*by, "direct", "associated", "queries", "cost_ms")
 
 
 def approx(source: HiddenSource) -> Approx:

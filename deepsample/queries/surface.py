@@ -128,7 +128,7 @@ def distinct_report(spark, sf_dir):
 def sketch_report(spark, sf_dir):
     """Approximate distinct counts and quantiles; the tests hold them to their error bounds."""
     e = load(spark, sf_dir, "events", ["event_type", "user_id", "value"])
-    return e.groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("users"), F.hll_sketch_estimate(F.hll_sketch_agg("user_id")).alias("users_hll"), F.percentile_approx("value", 0.95, 1000).alias("q95"))
+    return e.groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("users"), F.hll_sketch_estimate(F.hll_sketch_agg("user_id")).alias("users_hll"), F.percentile_approx("value", 0.95, 1000).alias("q95"), F.kll_sketch_get_quantile_double(F.kll_sketch_agg_double("value"), F.lit(0.95)).alias("q95_kll"))
 
 
 @query("select * from (pivot (select event_type, hour(ts)::bigint as hour from events) on event_type in ('click', 'error', 'purchase', 'view') using count(*) group by hour) t")
@@ -217,3 +217,80 @@ def combined_sources(spark, sf_dir):
     s = fx.skew(spark, sf_dir, 5)
     parts = fx.union_all([measures.truth(HiddenSource(s.where(p), fx.numeric("a1"))).select(F.col("avg").alias("estimate"), F.col("cnt").alias("size")) for p in ("sel < 0.5", "sel >= 0.5")])
     return combine(parts).select(r6("estimate", "estimate"))
+
+
+@query("select 'whole' as sample, count(*) as cnt from orders union all select 'by_status', count(*) from orders where o_orderstatus = 'F' union all select 'percent', count(*) from orders union all select 'rows', least(10, count(*)) from orders")
+def sampling_report(spark, sf_dir):
+    """Spark's own sampling: shares of all rows, shares by key, and TABLESAMPLE (shares between 0 and 1 are held to their bounds in the tests)."""
+    o = load(spark, sf_dir, "orders", ["o_orderkey", "o_orderstatus"])
+    o.createOrReplaceTempView("sampled_orders")
+    samples = {"whole": o.sample(1.0, SEED), "by_status": o.sampleBy("o_orderstatus", {"F": 1.0, "O": 0.0, "P": 0.0}, SEED), "percent": spark.sql("select * from sampled_orders tablesample (100 percent)"), "rows": spark.sql("select * from sampled_orders tablesample (10 rows)")}
+    return fx.union_all([x.agg(F.lit(k).alias("sample"), F.count(F.lit(1)).alias("cnt")) for k, x in samples.items()])
+
+
+_TOTALS = "select event_type, min(value) as lowest, max(value) as highest, round(sum(value::decimal(18,4))::double / count(*), 6) as mean from events group by event_type"
+
+
+@query(f"select event_type, measure, value from (unpivot ({_TOTALS}) on lowest, highest, mean into name measure value value) u")
+def unpivot_report(spark, sf_dir):
+    e = load(spark, sf_dir, "events", ["event_type", "value"]).groupBy("event_type")
+    wide = e.agg(F.min("value").alias("lowest"), F.max("value").alias("highest"), r6(F.sum(F.col("value").cast("decimal(18,4)")).cast("double") / F.count(F.lit(1)), "mean"))
+    return wide.unpivot("event_type", ["lowest", "highest", "mean"], "measure", "value")
+
+
+@query("select event_id, count(*) over w as recent, max(value) over w as top from events window w as (partition by user_id order by epoch(ts) range between 3600 preceding and current row)")
+def range_frame_report(spark, sf_dir):
+    """Frames by value: what the user did in the hour before."""
+    e = load(spark, sf_dir, "events", ["event_id", "user_id", "ts", "value"]).withColumn("at", F.unix_micros(F.col("ts").cast("timestamp")) / 1e6)
+    w = Window.partitionBy("user_id").orderBy("at").rangeBetween(-3600, 0)
+    return e.select("event_id", F.count(F.lit(1)).over(w).alias("recent"), F.max("value").over(w).alias("top"))
+
+
+@query(f"select key, y::double as y from (select key, y, {key_sql(SEED, 'srs', 'key')} as u from {S5} v) t order by u, key limit 20 offset 30")
+def draw_page(spark, sf_dir):
+    """A page of the draw order, by offset."""
+    frame = fx.skew_source(spark, sf_dir, 5).frame().withColumn("u", draw_key(SEED, "srs", "key"))
+    return frame.orderBy("u", "key").offset(30).limit(20).select("key", F.col("y").cast("double").alias("y"))
+
+
+@query("select a.s is null as missing, count(*) as cnt, count(*) filter (a.s is not distinct from a.t) as same, sum(n)::bigint as matched from (select nullif(o_orderstatus, 'F') as s, nullif(o_orderstatus, 'O') as t from orders) a left join (select nullif(o_orderstatus, 'F') as r, count(*) as n from orders group by 1) b on a.s is not distinct from b.r group by 1")
+def null_safe_report(spark, sf_dir):
+    """Missing values: tests, null-safe equality, and a null-safe join."""
+    status = F.col("o_orderstatus")
+    o = load(spark, sf_dir, "orders", ["o_orderstatus"]).select(F.nullif(status, F.lit("F")).alias("s"), F.nullif(status, F.lit("O")).alias("t"))
+    counts = o.groupBy(F.col("s").alias("r")).agg(F.count(F.lit(1)).alias("n"))
+    joined = o.join(counts, F.col("s").eqNullSafe(F.col("r")), "left")
+    return joined.groupBy(F.col("s").isNull().alias("missing")).agg(F.count(F.lit(1)).alias("cnt"), F.count_if(F.col("s").eqNullSafe(F.col("t"))).alias("same"), F.sum("n").alias("matched"))
+
+
+@query("select 'intersect_all' as op, count(*) as cnt from (select event_type from events where value > 100 intersect all select event_type from events where user_id % 2 = 0) t union all select 'except_all', count(*) from (select event_type from events where value > 100 except all select event_type from events where user_id % 2 = 0) t")
+def bag_ops_report(spark, sf_dir):
+    e = load(spark, sf_dir, "events", ["event_type", "value", "user_id"])
+    a, b = e.where("value > 100").select("event_type"), e.where("user_id % 2 = 0").select("event_type")
+    return fx.union_all([x.agg(F.lit(k).alias("op"), F.count(F.lit(1)).alias("cnt")) for k, x in (("intersect_all", a.intersectAll(b)), ("except_all", a.exceptAll(b)))])
+
+
+@query("select (case when o_totalprice < 0 then 0 when o_totalprice >= 500000 then 11 else floor(o_totalprice / 50000) + 1 end)::bigint as bucket, count(*) as cnt from orders group by 1")
+def histogram_report(spark, sf_dir):
+    o = load(spark, sf_dir, "orders", ["o_totalprice"])
+    return o.groupBy(F.width_bucket("o_totalprice", F.lit(0.0), F.lit(500000.0), F.lit(10)).cast("long").alias("bucket")).agg(F.count(F.lit(1)).alias("cnt"))
+
+
+_HINTS = ("broadcast", "merge", "shuffle_hash", "shuffle_replicate_nl")
+
+
+@query(" union all ".join(f"select '{h}' as hint, n_regionkey as region, count(*) as cnt, max(c_acctbal) as top from customer join nation on c_nationkey = n_nationkey group by n_regionkey" for h in _HINTS))
+def join_hints_report(spark, sf_dir):
+    """One join under every strategy; the plans are checked in the tests."""
+    c, n = load(spark, sf_dir, "customer", ["c_nationkey", "c_acctbal"]), load(spark, sf_dir, "nation", ["n_nationkey", "n_regionkey"])
+    joined = lambda h: c.join(n.hint(h), F.col("c_nationkey") == F.col("n_nationkey"))  # noqa: E731  # 25 nations
+    return fx.union_all([joined(h).groupBy(F.col("n_regionkey").alias("region")).agg(F.count(F.lit(1)).alias("cnt"), F.max("c_acctbal").alias("top")).withColumn("hint", F.lit(h)) for h in _HINTS])
+
+
+@query("select array_to_string(list_sort(json_keys(props)), ',') as keys, 'STRUCT<k: BIGINT>' as kind, count(*) as cnt from events group by 1")
+def props_shape(spark, sf_dir):
+    """Keys and the inferred type of JSON properties."""
+    e = load(spark, sf_dir, "events", ["props"])
+    parsed = F.from_json("props", "map<string,string>")
+    kind = F.schema_of_json(F.lit('{"k": 1}'))
+    return e.groupBy(F.array_join(F.array_sort(F.map_keys(parsed)), ",").alias("keys"), kind.alias("kind")).agg(F.count(F.lit(1)).alias("cnt"))

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StreamingQuery
 
 EVENT_SCHEMA = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -36,6 +37,11 @@ def once_each(events: DataFrame, lateness: str = "10 minutes", key: str = "event
     return events.withWatermark("ts", lateness).dropDuplicatesWithinWatermark([key]) if events.isStreaming else events.dropDuplicates([key])
 
 
+def dropped_late(query: StreamingQuery) -> int:
+    """Rows that came after the watermark had passed them, over all progress reports that the query still holds."""
+    return sum(int(state["numRowsDroppedByWatermark"]) for report in query.recentProgress for state in report["stateOperators"])
+
+
 def with_categories(events: DataFrame, categories: DataFrame) -> DataFrame:
     """Stream-static join with a table of categories (event_type, category)."""
     return events.join(categories, "event_type", "left")

@@ -1,11 +1,13 @@
 """API, SQL entry, form source, sinks and streams."""
 
 import datetime
+import time
 
 import pytest
 from pyspark.sql import functions as F
 
 from deepsample.functions import measures
+from deepsample.operators import subspace
 from deepsample.operators.joins import asof_join, interval_join, range_join
 from deepsample.operators.neighborhood import Adaptive, Quantile
 from deepsample.plans import api
@@ -65,6 +67,90 @@ def test_form_source(spark, sf):
     assert two.where("o_orderstatus = 'F'").count() == 20
 
 
+def test_form_pages_totals_quota_and_filters(spark, sf):
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
+    spark.dataSource.register(QueryFormSource)
+    orders = load(spark, sf, "orders")
+    read = lambda **o: spark.read.format("query_form").options(path=f"{sf}/orders.parquet", **o).load()
+    for where in ("o_orderkey <= 100", "o_orderkey > 1000", "o_orderstatus in ('F', 'P')", "o_orderkey > 10 and o_orderkey <= 50 and o_orderstatus in ('O')"):
+        form = read().where(where)
+        assert form.count() == orders.where(where).count()
+        plan = form._jdf.queryExecution().optimizedPlan().toString()
+        assert "Filter" not in plan or "isnotnull" in plan.lower()
+    total = orders.where("o_orderstatus = 'F'").count()
+    pages = [read(meta="true", page_size=10, max_pages=1, page=n).where("o_orderstatus = 'F'").collect() for n in (1, 2, -(-total // 10))]
+    assert all(r._total == total for p in pages for r in p) and [{r._page for r in p} for p in pages] == [{1}, {2}, {-(-total // 10)}]
+    assert [{r._overflow for r in p} for p in pages] == [{True}, {True}, {False}] and len(pages[-1]) == (total - 1) % 10 + 1
+    every = read(meta="true", page_size=10, max_pages=10**6).where("o_orderstatus = 'F'")
+    assert every.count() == total and {r.o_orderkey for p in pages[:2] for r in p} <= {r.o_orderkey for r in every.collect()}
+    assert read(page_size=10, max_pages=3, quota=3).where("o_orderstatus = 'F'").count() == 30
+    with pytest.raises(Exception, match="quota"):
+        read(page_size=10, max_pages=4, quota=3).where("o_orderstatus = 'F'").collect()
+
+
+def test_grouped_estimates_of_all_methods(spark, sf):
+    s = HiddenSource(fx.priced(spark, sf), (InputAttr("year"), InputAttr("status", "categorical")), extra=("priority",))
+    exact = {r.priority: r for r in measures.truth(HiddenSource(s.df, s.inputs, extra=("priority",)), ["priority"]).collect()}
+    whole = (api.Srs(10**6), api.SubSpace(fraction=1.0, n1=10**6, n2=1, eta=15000.0), api.Neighborhood(k=None, n=10**6, eta=1e12))
+    for how in whole:  # samples of everything are exact
+        got = api.approx(s).agg("avg", "max", "min").group_by("priority").method(how).run().collect()
+        assert len(got) == 3 * len(exact)
+        for r in got:
+            assert r.estimate == pytest.approx(exact[r.priority][r.agg]) and r.direct > 0 and r.cost_ms == r.direct * 250.0
+    few = api.approx(s).group_by("priority").method(api.Neighborhood(k=3, n=20, eta=15000.0)).run().collect()
+    assert {r.priority for r in few} == set(exact) and all(r.direct >= 1 for r in few)
+
+
+def test_presets_domains_pages_and_observation(spark, sf):
+    s = fx.skew_source(spark, sf, 5, ("a2", "a6"))
+    for near, spaces in api.PRESETS.values():
+        for how in (near, spaces):
+            assert api.approx(s).method(how).run().first().estimate > 0
+    out, seen = api.approx(s).agg("avg", "max").method(api.SubSpace(eta=695.0)).observed()
+    rows = out.collect()
+    assert seen.get["rows"] == 2 and seen.get["direct"] == rows[0].direct and seen.get["cost_ms"] == rows[0].cost_ms
+    parts = subspace.partition(s)
+    domain = spark.range(50).crossJoin(spark.range(50).withColumnRenamed("id", "j")).select(F.concat_ws("|", "id", "j").alias("subspace"))
+    chosen = subspace.choose(parts, fraction=0.5, domain=domain)
+    sized = subspace.sizes(parts, chosen)
+    assert chosen.count() == 1250 and sized.count() == 1250 and sized.where("n_i = 0").count() > 0
+    limited = subspace.sample(parts, chosen, 5, 5, 0.0, pages=2, page_size=3)  # every record is a hit, so phase two follows
+    assert limited.groupBy("subspace").count().agg(F.max("count")).first()[0] <= 6
+
+
+def test_built_in_sampling_and_hints(spark, sf):
+    o = load(spark, sf, "orders", ["o_orderkey", "o_orderstatus"])
+    n = o.count()
+    for share in (0.1, 0.5):
+        a, b = o.sample(share, 7), o.sample(share, 7)
+        assert abs(a.count() - share * n) < 5 * (n * share * (1 - share)) ** 0.5 and a.exceptAll(b).isEmpty()
+    by = {r.o_orderstatus: r["count"] for r in o.sampleBy("o_orderstatus", {"F": 0.5, "O": 0.0}, 7).groupBy("o_orderstatus").count().collect()}
+    assert set(by) == {"F"}
+    c, nation = load(spark, sf, "customer", ["c_nationkey"]), load(spark, sf, "nation", ["n_nationkey"])
+    for hint, node in (("broadcast", "BroadcastHashJoin"), ("merge", "SortMergeJoin"), ("shuffle_hash", "ShuffledHashJoin")):
+        assert node in c.join(nation.hint(hint), F.col("c_nationkey") == F.col("n_nationkey"))._jdf.queryExecution().executedPlan().toString()
+
+
+def test_text_and_columnar_formats(spark, sf, tmp_path):
+    events = load(spark, sf, "events").limit(50).withColumn("ts", F.col("ts").cast("timestamp"))
+    want = sorted(map(tuple, events.collect()))
+    events.write.option("header", True).option("timestampFormat", "yyyy-MM-dd'T'HH:mm:ss.SSSSSS").csv(str(tmp_path / "events.csv"))
+    events.write.orc(str(tmp_path / "events.orc"))
+    assert sorted(map(tuple, load(spark, str(tmp_path), "events", format="csv", schema=windows.EVENT_SCHEMA).collect())) == want
+    assert sorted(map(tuple, load(spark, str(tmp_path), "events", format="orc").collect())) == want
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    rows = [(i, f"2024-01-01 {h:02}:00:00") for i, h in enumerate((1, 5, 9, 2))]
+    for n, (i, ts) in enumerate(rows):
+        spark.createDataFrame([(i, ts, 1, "click", 1.0, "{}")], "event_id long, ts string, user_id long, event_type string, value double, props string").withColumn("ts", F.to_timestamp("ts")).coalesce(1).write.mode("append").parquet(str(tmp_path / "e"))
+        time.sleep(1.1)  # files are taken by their times
+    got = windows.window_estimates(windows.stream_events(spark, str(tmp_path / "e")))
+    q = got.writeStream.outputMode("append").format("memory").queryName("late").trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert windows.dropped_late(q) == 1
+
+
 def test_sinks_and_layouts(spark, sf, tmp_path):
     s = fx.skew_source(spark, sf, 3)
     est = api.approx(s).method(api.SubSpace()).run()
