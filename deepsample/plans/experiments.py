@@ -28,6 +28,8 @@ from .lineage import cut
 
 K, FRACTION, N1, N2, DELAY_MS = 8, 0.3, 5, 5, 250.0
 EVERY_SKEW = (0, 1, 3, 5, 7, 9)
+#: Sample sizes as shares of the records, each a quarter more than the one before.
+SIZES = tuple(round(0.0004 * 1.25**i, 6) for i in range(35))
 
 
 #: Settings of a workload that are prepared at a time: each is a chain of small jobs.
@@ -194,7 +196,7 @@ def w04_least_sample(spark, sf_dir, runs: int = 100, skews=(3, 5, 7, 9), target:
     def one(g):
         s = population(spark, sf_dir, f"skew{g}")
         total = s.df.count()
-        got = srs_runs(s, sorted({max(1, total * i // 50) for i in range(1, 50)}), runs).where("agg = 'avg'")
+        got = srs_runs(s, sorted({max(1, int(total * share)) for share in SIZES}), runs).where("agg = 'avg'")
         curve = measures.with_aer(got, measures.truth(s)).groupBy(F.col("n").alias("draw_no")).agg(F.avg("aer").alias("aer"))
         return measures.least_sample(curve, target, "stays").select(F.lit(g).alias("skew"), F.col("n").alias("n"), (F.col("n") / total).alias("share"))
 
@@ -315,28 +317,28 @@ def w12_three_methods(spark, sf_dir, runs: int = 50, skews=EVERY_SKEW, budget: f
     return _together(spark, [lambda g=g: one(g) for g in skews])
 
 
-def _at_budgets(spark, sf_dir, workload: str, runs: int, sizes, sets, etas: dict | None) -> DataFrame:
+def _at_budgets(spark, sf_dir, workload: str, runs: int, shares, sets, etas: dict | None) -> DataFrame:
     populations = {name: population(spark, sf_dir, name) for name in sets}
-    return _together(spark, [lambda name=name, n=n: _compared(populations[name], workload, name, runs, n, {}, etas=etas) for name in sets for n in sizes])
+    return _together(spark, [lambda name=name, p=p: _compared(populations[name], workload, name, runs, _share(populations[name], p), {"share": p}, etas=etas) for name in sets for p in shares])
 
 
-def w13_size_sweep(spark, sf_dir, runs: int = 50, sizes=(20, 50, 100), sets=("sales", "docs", "priced"), etas: dict | None = None) -> DataFrame:
+def w13_size_sweep(spark, sf_dir, runs: int = 50, shares=(0.02, 0.05, 0.1), sets=("sales", "docs", "priced"), etas: dict | None = None) -> DataFrame:
     """The three methods at equal cost against the budget."""
-    return _at_budgets(spark, sf_dir, "w13", runs, sizes, sets, etas)
+    return _at_budgets(spark, sf_dir, "w13", runs, shares, sets, etas)
 
 
-def w14_variance(spark, sf_dir, runs: int = 100, sets=("sales", "skew1"), n: int = 50, etas: dict | None = None) -> DataFrame:
+def w14_variance(spark, sf_dir, runs: int = 100, sets=("sales", "skew1"), share: float = 0.05, etas: dict | None = None) -> DataFrame:
     """Variance of the estimates of the three methods."""
-    return _at_budgets(spark, sf_dir, "w14", runs, (n,), sets, etas)
+    return _at_budgets(spark, sf_dir, "w14", runs, (share,), sets, etas)
 
 
-def w15_proximity(spark, sf_dir, runs: int = 50, inputs=("a1", "a2", "a3", "a4", "a5", "a6"), natural=("n_lines", "wbin", "lang", "source", "langxsource"), limit: int = 100, g: int = 5, etas: dict | None = None) -> DataFrame:
+def w15_proximity(spark, sf_dir, runs: int = 50, inputs=("a1", "a2", "a3", "a4", "a5", "a6"), natural=("n_lines", "wbin", "lang", "source", "langxsource"), share: float = 0.1, g: int = 5, etas: dict | None = None) -> DataFrame:
     """Error against the proximity error of the input used, at a limit on direct units; plain sampling of the same cost beside it."""
     base = cut(fx.skew(spark, sf_dir, g))
 
     def one(name):
         s = HiddenSource(base, fx.numeric(name.partition(".")[2])) if name.startswith("skew") else population(spark, sf_dir, name)
-        return _compared(s, "w15", name, runs, limit, {"npe": measures.npe(s).first()[0] or 0.0}, ("srs", "neighbourhood"), etas)
+        return _compared(s, "w15", name, runs, _share(s, share), {"npe": measures.npe(s).first()[0] or 0.0}, ("srs", "neighbourhood"), etas)
 
     return _together(spark, [lambda name=name: one(name) for name in [f"skew{g}.{a}" for a in inputs] + [f"docs.{a}" for a in natural]])
 
@@ -362,13 +364,18 @@ def _least_total(curve: DataFrame, name: str, target: float) -> DataFrame:
     return least.groupBy("method", "n").agg(F.max("total").alias("total_sample")).select(F.lit(name).alias("dataset"), "method", F.lit(target).alias("target"), F.col("n").alias("direct"), "total_sample")
 
 
-def w17_selectivity(spark, sf_dir, runs: int = 30, shares=tuple(i / 10 for i in range(1, 11)), sets=("skew5", "sales", "priced"), n: int = 50, etas: dict | None = None) -> DataFrame:
-    """Queries with a predicate the form answers: error at equal cost against its selectivity."""
+def w17_selectivity(spark, sf_dir, runs: int = 30, shares=tuple(i / 10 for i in range(1, 11)), sets=("skew5", "sales", "priced"), share: float = 0.05, etas: dict | None = None) -> DataFrame:
+    """Queries with a predicate the form answers: error at equal cost, a share of its records, against its selectivity."""
     populations = {name: population(spark, sf_dir, name) for name in sets}
-    return _together(spark, [lambda name=name, p=p: _compared(populations[name].where(F.col("sel") < p), "w17", name, runs, n, {"selectivity": p}, etas=etas) for name in sets for p in shares])
 
+    def one(name, p):
+        s = populations[name].where(F.col("sel") < p)
+        return _compared(s, "w17", name, runs, _share(s, share), {"selectivity": p}, etas=etas)
 
-def w18_control(spark, sf_dir, runs: int = 30, n: int = 100, etas: dict | None = None) -> DataFrame:
+    return _together(spark, [lambda name=name, p=p: one(name, p) for name in sets for p in shares])
+
+
+def w18_control(spark, sf_dir, runs: int = 30, share: float = 0.05, etas: dict | None = None) -> DataFrame:
     """A population whose inputs do not tell the measure: no method should gain much."""
     s = _steady(HiddenSource(fx.events(spark, sf_dir), (InputAttr("event_type", "categorical"), InputAttr("hour"))))
-    return _compared(s, "w18", "events", runs, n, {}, etas=etas)
+    return _compared(s, "w18", "events", runs, _share(s, share), {}, etas=etas)

@@ -17,10 +17,10 @@ from .samplers import _RULE1, _TOTAL
 
 K, N1, N2 = experiments.K, experiments.N1, experiments.N2
 _LOG20 = 2.995732273553991
-ETAS = {f"skew{g}": round(100 * _LOG20 ** fx.EXPONENTS[g][1], 4) for g in fx.SKEWS} | {"sales": 60.0, "docs": 9000.0, "priced": 15000.0, "events": 150.0}
+ETAS = {f"skew{g}": round(100 * _LOG20 ** fx.EXPONENTS[g][1], 4) for g in fx.SKEWS} | {"sales": 4811.0, "docs": 7387.0, "priced": 32813.0, "events": 147.0}
 ETAS |= {f"skew5.{a}": ETAS["skew5"] for a in (*fx.NOISE, "a6")} | {f"docs.{a}": ETAS["docs"] for a in ("n_lines", "wbin", "lang", "source", "langxsource")}
 QUANTILES = {0.80: 1.6094379124341003, 0.85: 1.8971199848858813, 0.90: 2.302585092994046, 0.95: _LOG20}
-GRID = {(f"skew{g}", q): round(100 * x ** fx.EXPONENTS[g][1], 4) for g in fx.SKEWS for q, x in QUANTILES.items()} | {("sales", 0.80): 12.0, ("sales", 0.85): 18.0, ("sales", 0.90): 30.0, ("sales", 0.95): 60.0}
+GRID = {(f"skew{g}", q): round(100 * x ** fx.EXPONENTS[g][1], 4) for g in fx.SKEWS for q, x in QUANTILES.items()} | {("sales", 0.80): 1187.0, ("sales", 0.85): 1658.0, ("sales", 0.90): 2656.0, ("sales", 0.95): 4811.0}
 
 _PRIORITY = "case when priority in ('1-URGENT', '2-HIGH') then 'high' when priority in ('3-MEDIUM', '4-NOT SPECIFIED') then 'medium' else 'low' end"
 #: Inputs of each population: (name, numeric or the SQL of its category).
@@ -113,7 +113,7 @@ def w03_srs_skew(spark, sf_dir):
 
 def _least_sql(g: int, runs: int) -> str:
     return f"""select {g} as skew, case when miss < last then miss + 1 end as n, round(case when miss < last then (miss + 1)::double / cnt end, 6) as share from (with recursive {_population(f'skew{g}', ETAS[f'skew{g}'])}, {_draws(runs)},
-sz as (select distinct greatest(1, cnt * i // 50) as n from tr, range(1, 50) t(i)), {_plain('(select n from sz)')}, c as (select n, avg(abs(sp.avg - tr.avg) / tr.avg) as aer from sp, tr group by n)
+sz as (select distinct greatest(1, floor(cnt * s::double))::bigint as n from tr, (select unnest([{', '.join(map(repr, experiments.SIZES))}]) as s) t), {_plain('(select n from sz)')}, c as (select n, avg(abs(sp.avg - tr.avg) / tr.avg) as aer from sp, tr group by n)
 select coalesce(max(n) filter (aer > 0.1), 0) as miss, max(n) as last, (select cnt from tr) as cnt from c) z"""
 
 
@@ -219,30 +219,34 @@ def _npe(name: str) -> str:
     return "(select sqrt(greatest(sum(ss - s * s / c), 0)) / sqrt(sum(s * s / c) - power(sum(s), 2) / sum(c)) from (select count(*) as c, sum(y::double) as s, sum(y::double * y::double) as ss from v group by cell) q)"
 
 
+def _share(of: float) -> str:
+    return f"greatest(1, floor(cnt * {of}::double))::bigint"
+
+
 def _three(name, budget, params=(), where="true", space=True, runs=10):
     return _compared_sql(name, runs, budget, "b::double as budget, " + "".join(f"{p}, " for p in params), where, space)
 
 
-@query(" union all ".join(_three(f"skew{g}", "greatest(1, floor(cnt * 0.05::double))::bigint", (f"{float(g)}::double as skew",)) for g in experiments.EVERY_SKEW))
+@query(" union all ".join(_three(f"skew{g}", _share(0.05), (f"{float(g)}::double as skew",)) for g in experiments.EVERY_SKEW))
 def w12_three_methods(spark, sf_dir):
     return _flat(experiments.w12_three_methods(spark, sf_dir, runs=10, etas=ETAS), ("budget", "skew"))
 
 
-@query(" union all ".join(_three(name, str(n)) for name in ("sales", "docs", "priced") for n in (20, 50, 100)))
+@query(" union all ".join(_three(name, _share(of), (f"{of}::double as share",)) for name in ("sales", "docs", "priced") for of in (0.02, 0.05, 0.1)))
 def w13_size_sweep(spark, sf_dir):
-    return _flat(experiments.w13_size_sweep(spark, sf_dir, runs=10, etas=ETAS), ("budget",))
+    return _flat(experiments.w13_size_sweep(spark, sf_dir, runs=10, etas=ETAS), ("budget", "share"))
 
 
-@query(" union all ".join(_three(name, "50", runs=100) for name in ("sales", "skew1")))
+@query(" union all ".join(_three(name, _share(0.05), ("0.05::double as share",), runs=100) for name in ("sales", "skew1")))
 def w14_variance(spark, sf_dir):
-    return _flat(experiments.w14_variance(spark, sf_dir, runs=100, etas=ETAS), ("budget",))
+    return _flat(experiments.w14_variance(spark, sf_dir, runs=100, etas=ETAS), ("budget", "share"))
 
 
 def _var_columns(dataset: str, method: str, params: str) -> str:
     return f"'{dataset}' as dataset, '{method}' as method, agg, run_count::bigint as run_count, round(rel_var, 6) as rel_variance"
 
 
-@query("select dataset, method, agg, run_count, rel_variance from (" + " union all ".join(_compared_sql(name, 100, "50", "", columns=_var_columns) for name in ("sales", "skew1")) + ") z")
+@query("select dataset, method, agg, run_count, rel_variance from (" + " union all ".join(_compared_sql(name, 100, _share(0.05), "", columns=_var_columns) for name in ("sales", "skew1")) + ") z")
 def variance_by_method(spark, sf_dir):
     """Variance of the estimates of the three methods at equal cost, as a share of the squared exact answer."""
     rows = experiments.w14_variance(spark, sf_dir, runs=100, etas=ETAS)
@@ -251,17 +255,16 @@ def variance_by_method(spark, sf_dir):
     return rows.join(truth, ["dataset", "agg"]).select("dataset", "method", "agg", F.col("run_count").cast("long").alias("run_count"), r6(F.col("var_estimate") / F.col("exact") / F.col("exact"), "rel_variance"))
 
 
-@query("select dataset, method, agg, mean_aer, factor from (" + " union all ".join(_three(f"skew{g}", "50", runs=20) for g in experiments.EVERY_SKEW) + ") z")
+@query("select dataset, method, agg, mean_aer, factor from (" + " union all ".join(_three(f"skew{g}", _share(0.1), runs=20) for g in experiments.EVERY_SKEW) + ") z")
 def aer_by_skew(spark, sf_dir):
-    """Error of the three methods at an equal cost of 50 units on every skew."""
-    rows = [experiments._compared(experiments.population(spark, sf_dir, f"skew{g}"), "aer", f"skew{g}", 20, 50, {}, etas=ETAS) for g in experiments.EVERY_SKEW]
-    return _flat(fx.union_all(rows)).select("dataset", "method", "agg", "mean_aer", "factor")
+    """Error of the three methods on every skew, at an equal cost of a tenth of the records at most."""
+    return _flat(experiments.w12_three_methods(spark, sf_dir, runs=20, budget=0.1, etas=ETAS)).select("dataset", "method", "agg", "mean_aer", "factor")
 
 
 NATURAL = ("n_lines", "wbin", "lang", "source", "langxsource")
 
 
-@query(" union all ".join(_three(name, "100", ("round(npe, 6) as npe",), space=False) for name in [f"skew5.{a}" for a in ("a1", "a2", "a3", "a4", "a5", "a6")] + [f"docs.{a}" for a in NATURAL]))
+@query(" union all ".join(_three(name, _share(0.1), ("round(npe, 6) as npe",), space=False) for name in [f"skew5.{a}" for a in ("a1", "a2", "a3", "a4", "a5", "a6")] + [f"docs.{a}" for a in NATURAL]))
 def w15_proximity(spark, sf_dir):
     return _flat(experiments.w15_proximity(spark, sf_dir, runs=10, etas=ETAS), ("budget", "npe"))
 
@@ -269,11 +272,11 @@ def w15_proximity(spark, sf_dir):
 SHARES = tuple(i / 10 for i in range(1, 11))
 
 
-@query(" union all ".join(_three(name, "50", (f"{p}::double as selectivity",), f"{key_sql(SEED, 'sel', 'key')} < {p}::double") for name in ("skew5", "sales", "priced") for p in SHARES))
+@query(" union all ".join(_three(name, _share(0.05), (f"{p}::double as selectivity",), f"{key_sql(SEED, 'sel', 'key')} < {p}::double") for name in ("skew5", "sales", "priced") for p in SHARES))
 def w17_selectivity(spark, sf_dir):
     return _flat(experiments.w17_selectivity(spark, sf_dir, runs=10, etas=ETAS), ("budget", "selectivity"))
 
 
-@query(_three("events", "100"))
+@query(_three("events", _share(0.05)))
 def w18_control(spark, sf_dir):
     return _flat(experiments.w18_control(spark, sf_dir, runs=10, etas=ETAS), ("budget",))

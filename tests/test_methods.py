@@ -272,13 +272,13 @@ def test_methods_are_compared_at_equal_cost(spark, sf):
     """The budget bounds the mean of all direct units, and every method spends the same, within a unit or 2 %."""
     from deepsample.plans import experiments as x
 
-    rows = x.w13_size_sweep(spark, sf, runs=40, sizes=(50, 100), sets=("sales", "priced")).collect() + x.w12_three_methods(spark, sf, runs=40, skews=(5,)).collect()
+    rows = x.w13_size_sweep(spark, sf, runs=40, shares=(0.05, 0.1), sets=("docs", "priced")).collect() + x.w12_three_methods(spark, sf, runs=40, skews=(5,)).collect()
     for r in rows:
         same = {q.method: q.direct for q in rows if (q.workload, q.dataset, q.param, q.agg) == (r.workload, r.dataset, r.param, r.agg)}
         assert set(same) == {"srs", "neighbourhood", "sub-space"}
         assert max(same.values()) - min(same.values()) <= max(1.0, 0.02 * same["neighbourhood"])
         assert r.factor is None or r.method != "srs" or r.factor == 1.0
-    assert all(r.direct <= r.param["budget"] for r in rows if r.method == "neighbourhood" and r.dataset != "sales")
+    assert all(r.direct <= r.param["budget"] for r in rows if r.method == "neighbourhood")
 
 
 def test_spending_is_the_cost_of_every_prefix(spark, sf):
