@@ -449,3 +449,33 @@ def test_pipeline_equals_its_stages_by_brute_force(spark, sf, documents):
     texts = {r.doc_id: r.text for r in clean.collect()}
     assert len(tokens) == len(texts) and all(r.ids == coder.encode_ordinary(texts[r.doc_id]) for r in tokens)
     assert sorted(r.doc_id for r in corpus_pipeline.run(spark, sf).collect()) == sorted(texts)
+
+
+def test_pipeline_stages_on_odd_and_empty_tables(spark, sf, odd):
+    for docs in (odd, odd.limit(0)):
+        empty, columns = docs.isEmpty(), docs.columns
+        for name, stage in corpus_pipeline.STAGES:
+            out = stage(spark, docs, sf)
+            if name != corpus_pipeline.STAGES[-1][0]:
+                assert out.columns == columns
+            else:
+                assert {"doc_id", "ids"} <= set(out.columns)
+            docs = common.materialize(out, "odd")
+        assert docs.isEmpty() == empty
+
+
+def test_scratch_files_go_and_settings_stay(spark, sf):
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    rows = corpus_pipeline.run(spark, sf)
+    left = common.written()
+    assert rows.count() > 0 and spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch") == before
+    common.delete(spark, list(left))
+    assert not common.written()
+
+
+def test_repeated_query_ids_are_searched_alike(spark):
+    rng = np.random.default_rng(6)
+    rows = [(i // 2, rng.standard_normal(8).tolist()) for i in range(200)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    runs = [sorted(map(tuple, ann.search(df.repartition(n)).collect())) for n in (1, 5)]
+    assert runs[0] == runs[1] and {r[0] for r in runs[0]} == {0, 20, 40, 60, 80}
