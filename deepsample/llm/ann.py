@@ -3,20 +3,23 @@
 Vectors are rotated by one random orthogonal matrix and dealt to lists around centroids fitted on a bounded sample;
 a list is stored in chunks whose rotated dimensions are scanned in column blocks. After a random rotation the first d of D
 dimensions of two vectors with product s show d/D of s, within a deviation of sqrt(d/D (1 - d/D) (|q|^2 |x|^2 + s^2) / D). A candidate
-that shows less than the query's k-th best so far in that chunk would, by more than SIGMAS deviations, is abandoned: near copies
+that shows less than the query's k-th best so far would, by more than SIGMAS = 3 deviations, is abandoned: near copies
 and unrelated vectors are judged by the same test. Survivors are scored in double precision on the original vectors, and
 the best k of all chunks are kept by (score descending, vec_id).
 
-The number of lists to probe is calibrated on the sample for TARGET recall. Every row is indexed. Chunks and the queries
+A query scans its first list before the others, and takes the k-th best product it finds there along to all of them as its floor; so
+they abandon most candidates after the first blocks and send on only what may still count. The number of lists grows as the root
+of the rows; how many to probe is calibrated on the sample for TARGET recall. Every row is indexed. Chunks and the queries
 of a list are both split to bounded sizes, so a list with a third of all rows is many units of work.
 
 Defined cases: vectors that are null or zero, or hold null or non-finite components, take no part, nor do those of another length
 than the most frequent one (ties: the shorter); rows that repeat a vec_id count once, with their best
-score, and a query never meets rows of its own vec_id; a null vec_id takes no part.
+score, the least of their vectors asks, and a query never meets rows of its own vec_id; a null vec_id takes no part.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -33,7 +36,7 @@ K, STRIDE = 20, 20
 #: Bounds of the fit: floats in the sample, rows in it, lists, calibration queries.
 SAMPLE_FLOATS, SAMPLE_ROWS, MAX_LISTS, CALIBRATION = 1 << 21, 16_384, 1024, 256
 LIST_ROWS, CHUNK_ROWS, QUERY_ROWS = 2048, 4096, 256
-BLOCK_DIMS, SIGMAS, WARM, TARGET = 16, 2.5, 256, 0.985
+BLOCK_DIMS, SIGMAS, WARM, TARGET = 16, 3.0, 256, 0.985
 #: Candidates that a task holds before it sends them on.
 MAX_HELD = 400_000
 
@@ -101,19 +104,23 @@ def _dealt(rows: DataFrame, sizes: dict[int, int], most: int, key: str) -> DataF
     return cut.repartition("list", "chunk").sortWithinPartitions("list", "chunk", key)
 
 
-def _packed(ordered: DataFrame, dims: int, most: int, ids: str) -> DataFrame:
-    """One row (list, chunk, part, ids, data) for at most `most` consecutive rows of a chunk; data holds the vectors row by row."""
+def _packed(ordered: DataFrame, dims: int, most: int, ids: str, floors: bool = False) -> DataFrame:
+    """One row (list, chunk, part, ids, data) for at most `most` consecutive rows of a chunk; data holds the vectors row by row.
+
+    With floors, also their column floor.
+    """
+    names = ["list", "chunk", "part", "ids", "data"] + ["floors"] * floors
 
     def per_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, held, part = None, [], 0
 
         def packed():
-            ids_, rows = np.concatenate([h[0] for h in held]), np.concatenate([h[1] for h in held])
-            return pa.RecordBatch.from_arrays([pa.array([key[0]], pa.int32()), pa.array([key[1]], pa.int32()), pa.array([part], pa.int32()), pa.array([ids_.tobytes()], pa.binary()), pa.array([rows.tobytes()], pa.binary())], ["list", "chunk", "part", "ids", "data"])
+            parts = [np.concatenate([h[i] for h in held]).tobytes() for i in range(2 + floors)]
+            return pa.RecordBatch.from_arrays([*(pa.array([x], pa.int32()) for x in (*key, part)), *(pa.array([x], pa.binary()) for x in parts)], names)
 
         for batch in batches:
             lists, chunks = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-            own, x = batch.column(2).to_numpy(), _matrix(batch.column(3), dims)
+            columns = [batch.column(2).to_numpy(), _matrix(batch.column(3), dims)] + ([batch.column(4).to_numpy()] if floors else [])
             edges = np.flatnonzero((np.diff(lists) != 0) | (np.diff(chunks) != 0)) + 1
             for s, e in zip([0, *edges.tolist()], [*edges.tolist(), len(lists)]):
                 at = (int(lists[s]), int(chunks[s]))
@@ -122,11 +129,11 @@ def _packed(ordered: DataFrame, dims: int, most: int, ids: str) -> DataFrame:
                     held, part = [], part + 1
                 if at != key:
                     key, part = at, 0
-                held.append((own[s:e], x[s:e]))
+                held.append(tuple(c[s:e] for c in columns))
         if held:
             yield packed()
 
-    return common.map_stream(ordered.select("list", "chunk", ids, "v"), per_task, "list int, chunk int, part int, ids binary, data binary")
+    return common.map_stream(ordered.select("list", "chunk", ids, "v", *["floor"] * floors), per_task, "list int, chunk int, part int, ids binary, data binary" + ", floors binary" * floors)
 
 
 def best_of(q: np.ndarray, ids: np.ndarray, score: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -143,8 +150,11 @@ def best_of(q: np.ndarray, ids: np.ndarray, score: np.ndarray, k: int) -> tuple[
     return q[rank < k], ids[rank < k], score[rank < k]
 
 
-def scan(q_ids, q, x_ids, x, rotation, k: int = K) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """The best k of x for each q, found by the adaptive scan: (query number, vec_id, score)."""
+def scan(q_ids, q, x_ids, x, rotation, k: int = K, known: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The best k of x for each q, found by the adaptive scan: (query number, vec_id, score).
+
+    known holds for each query a score that k others reach already; what falls short of it is left out.
+    """
     dims = q.shape[1]
     cuts = [*range(0, dims, BLOCK_DIMS), dims]
     rq, rx = q @ rotation, x @ rotation
@@ -152,15 +162,13 @@ def scan(q_ids, q, x_ids, x, rotation, k: int = K) -> tuple[np.ndarray, np.ndarr
 
     q2, x2 = (q**2).sum(axis=1), (x**2).sum(axis=1)
     slack = 1e-9 * np.sqrt(q2 * x2.max())
-    # The first candidates are read in full and give each query a first k-th best.
+    floor = np.full(len(q), -np.inf) if known is None else known.copy()
     warm = min(len(x), WARM)
-    products = rq @ rx[:warm].T
-    products[q_ids[:, None] == x_ids[None, :warm]] = -np.inf
-    repeats = len(np.unique(x_ids)) < len(x_ids)
-    if warm > k and not repeats:
-        floor = np.partition(products, warm - k - 1, axis=1)[:, warm - k - 1]  # own rows excluded, one spare for them
-    else:
-        floor = np.full(len(q), -np.inf)
+    if warm > k and not np.isfinite(floor).all() and len(np.unique(x_ids)) == len(x_ids):
+        # The first candidates are read in full and give each query a first k-th best.
+        products = rq @ rx[:warm].T
+        products[q_ids[:, None] == x_ids[None, :warm]] = -np.inf
+        floor = np.maximum(floor, np.partition(products, warm - k - 1, axis=1)[:, warm - k - 1])  # own rows excluded, one spare for them
 
     def least(read, f, norms2):
         """What a candidate that reaches f would show at least after `read` dimensions, but for SIGMAS deviations."""
@@ -198,9 +206,9 @@ def search(table: DataFrame, k: int = K, stride: int = STRIDE, list_rows: int =
     dims, n = lengths
     usable = usable.where(F.size("v") == dims)
     n_sample = min(SAMPLE_ROWS, max(1, SAMPLE_FLOATS // dims))
-    sample = usable.orderBy(F.xxhash64("vec_id"), "vec_id").limit(n_sample).select("v").toPandas()["v"]
+    sample = usable.orderBy(F.xxhash64("vec_id"), "vec_id", "v").limit(n_sample).select("v").toPandas()["v"]
     sample = np.array(sample.tolist(), float)
-    index = fit(sample, max(1, min(n // list_rows, MAX_LISTS, len(sample) // 16)), k)
+    index = fit(sample, max(1, min(max(n // list_rows, math.isqrt(n)), MAX_LISTS, len(sample) // 16)), k)
 
     def assign(batch: pa.RecordBatch) -> pa.RecordBatch:
         near = index.nearest(_matrix(batch.column(1), dims))
@@ -216,17 +224,23 @@ def search(table: DataFrame, k: int = K, stride: int = STRIDE, list_rows: int =
         # At least k candidates besides the query itself, where there are so many.
         enough = np.maximum((held < k + 1).sum(axis=1) + 1, index.probes)
         take = np.arange(order.shape[1])[None, :] < enough[:, None]
-        row, _ = np.nonzero(take)
-        return pa.RecordBatch.from_arrays([pa.array(order[take].astype(np.int32)), *(c.take(pa.array(row)) for c in batch.columns)], ["list", "query_id", "v"])
+        row, rank = np.nonzero(take)
+        return pa.RecordBatch.from_arrays([pa.array(order[take].astype(np.int32)), pa.array(rank.astype(np.int32)), *(c.take(pa.array(row)) for c in batch.columns)], ["list", "rank", "query_id", "v"])
 
-    queries = usable.where(F.col("vec_id") % stride == 0).dropDuplicates(["vec_id"]).select(F.col("vec_id").alias("query_id"), "v")
-    probes = common.materialize(common.map_batches(queries, probe, "list int, query_id long, v array<double>"), "ann-probes")
-    asked = {r.list: r["count"] for r in probes.groupBy("list").count().collect()}
-    batches = _packed(_dealt(probes, asked, QUERY_ROWS, "query_id"), dims, QUERY_ROWS, "query_id")
+    queries = usable.where(F.col("vec_id") % stride == 0).groupBy(F.col("vec_id").alias("query_id")).agg(F.min("v").alias("v"))
+    probes = common.materialize(common.map_batches(queries, probe, "list int, rank int, query_id long, v array<double>"), "ann-probes")
     # A block of queries goes to every chunk of its list; both sides are blocks of bounded size.
     n_chunks = spark.createDataFrame([(c, -(-s // CHUNK_ROWS)) for c, s in sizes.items()], "list int, n_chunks int")
-    sent = batches.join(F.broadcast(n_chunks), "list").select("list", F.explode(F.sequence(F.lit(0), F.col("n_chunks") - 1)).alias("chunk"), F.col("ids").alias("q_ids"), F.col("data").alias("q"))
-    pairs = sent.join(chunks, ["list", "chunk"]).select("q_ids", "q", "ids", "data")
+
+    def scanned(asked: DataFrame) -> DataFrame:
+        """The best candidates (query_id, vec_id, score) of the probes (list, query_id, v, floor)."""
+        counts = {r.list: r["count"] for r in asked.groupBy("list").count().collect()}
+        if not counts:
+            return spark.createDataFrame([], "query_id long, vec_id long, score double")
+        batches = _packed(_dealt(asked, counts, QUERY_ROWS, "query_id"), dims, QUERY_ROWS, "query_id", floors=True)
+        sent = batches.join(F.broadcast(n_chunks), "list").select("list", F.explode(F.sequence(F.lit(0), F.col("n_chunks") - 1)).alias("chunk"), F.col("ids").alias("q_ids"), F.col("data").alias("q"), "floors")
+        pairs = sent.join(chunks, ["list", "chunk"]).select("q_ids", "q", "floors", "ids", "data")
+        return common.map_stream(pairs, per_task, "query_id long, vec_id long, score double")
 
     def per_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         # A query's candidates from the chunks of one task meet here, before they are sent on.
@@ -240,8 +254,8 @@ def search(table: DataFrame, k: int = K, stride: int = STRIDE, list_rows: int =
 
         for batch in batches:
             for row in range(batch.num_rows):
-                q_ids, q, ids, x = (np.frombuffer(batch.column(c)[row].as_buffer(), d) for c, d in enumerate((np.int64, np.float64, np.int64, np.float64)))
-                qi, near, score = scan(q_ids, q.reshape(-1, dims), ids, x.reshape(-1, dims), index.rotation, k)
+                q_ids, q, floors, ids, x = (np.frombuffer(batch.column(c)[row].as_buffer(), d) for c, d in enumerate((np.int64, np.float64, np.float64, np.int64, np.float64)))
+                qi, near, score = scan(q_ids, q.reshape(-1, dims), ids, x.reshape(-1, dims), index.rotation, k, floors)
                 held.append((q_ids[qi], near, score))
                 n_held += len(qi)
                 if n_held > MAX_HELD:
@@ -253,8 +267,14 @@ def search(table: DataFrame, k: int = K, stride: int = STRIDE, list_rows: int =
         if n_held:
             yield packed(merged())
 
-    found = common.map_stream(pairs, per_task, "query_id long, vec_id long, score double")
-    # A vec_id that repeats with other vectors can come from several lists.
-    once = found.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
-    ranked = once.select("query_id", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")).alias("rank"), "vec_id", "score")
-    return ranked.where(F.col("rank") <= k)
+    def ranked(found: DataFrame) -> DataFrame:
+        """The k best of each query; a vec_id that repeats with other vectors can come from several lists."""
+        once = found.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
+        best = once.select("query_id", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")).alias("rank"), "vec_id", "score")
+        return best.where(F.col("rank") <= k)
+
+    open_floor = F.lit(float("-inf"))
+    first = common.materialize(ranked(scanned(probes.where("rank = 0").withColumn("floor", open_floor))), "ann-first")
+    floors = first.where(F.col("rank") == k).select("query_id", F.col("score").alias("floor"))
+    others = probes.where("rank > 0").join(floors, "query_id", "left").withColumn("floor", F.coalesce("floor", open_floor))
+    return ranked(first.drop("rank").unionByName(scanned(others)))
