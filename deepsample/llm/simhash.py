@@ -14,7 +14,7 @@ doc_id link too, but a component's id is its least non-null doc_id; equal rows a
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -66,18 +66,15 @@ class BKTree:
     def __init__(self, radius: int = RADIUS):
         self.radius, self.values, self.children = radius, [], []
 
-    def near(self, value: int, first: Callable[[int], bool] | None = None) -> list[int]:
-        """Numbers of the nodes within the radius of value; with first, one of them of which it holds will do."""
+    def near(self, value: int) -> list[int]:
+        """Numbers of the nodes within the radius of value."""
         found, values, children, radius = [], self.values, self.children, self.radius
         todo = [0] if values else []
         while todo:
             node = todo.pop()
             apart = (values[node] ^ value).bit_count()
             if apart <= radius:
-                if first is None:
-                    found.append(node)
-                elif first(node):
-                    return [node]
+                found.append(node)
             below = children[node]
             if len(below) <= 2 * radius:
                 todo += [child for edge, child in below.items() if abs(edge - apart) <= radius]

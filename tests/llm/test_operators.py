@@ -417,6 +417,32 @@ def test_near_copies_equal_brute_force(spark, sf, monkeypatch, pairs_a_row, few,
     assert len(set(want.values())) < len(set(_components({i: _plain_fingerprint(t) for i, t in texts.items()}).values()))
 
 
+def test_near_copies_with_distant_fingerprints_are_linked(spark):
+    """A short text without its last word keeps four of five shingles; fingerprints can still differ in more than RADIUS bits."""
+    far = []
+    for i in range(20_000):
+        text = " ".join(f"t{i}x{j}" for j in range(9))
+        short = text.rsplit(" ", 1)[0]
+        a, b = shingledup.shingles(text.encode()), shingledup.shingles(short.encode())
+        if (simhash.majority(a.view(np.uint64)) ^ simhash.majority(b.view(np.uint64))).bit_count() > shingledup.RADIUS:
+            far += [(2 * i, text), (2 * i + 1, short)]
+    assert far
+    got = {r.doc_id: r.component_id for r in shingledup.assign(spark.createDataFrame(far, "doc_id long, text string")).collect()}
+    assert got == {i: i - i % 2 for i, _ in far}
+
+
+def test_parity_maps_miss_no_similar_pair():
+    rng = np.random.default_rng(7)
+    for n in (1, 4, 60, 64, 70, 130, 500, 3000):
+        base = rng.integers(-(2**62), 2**62, n)
+        sets = [np.unique(np.concatenate([base[rng.random(n) > p], rng.integers(-(2**62), 2**62, int(q * n))])) for p in (0, 0.05, 0.1, 0.2) for q in (0, 0.05, 0.1, 0.3)]
+        sets = [h for h in sets if len(h)]
+        want = {(i, j) for j in range(len(sets)) for i in range(j) if len(np.intersect1d(sets[i], sets[j])) * 5 >= 4 * len(np.union1d(sets[i], sets[j]))}
+        i, j, slack = shingledup.close(np.array([len(h) for h in sets]), [shingledup.parity(h) for h in sets], np.arange(len(sets)), np.zeros(len(sets), bool))
+        got = [(min(x), max(x)) for x in zip(i.tolist(), j.tolist())]
+        assert want <= set(got) and len(got) == len(set(got)) and (slack >= 0).all()
+
+
 def test_pipeline_drops_near_copies(spark, sf):
     words = [f"w{i}" for i in range(100)]
     near, far = words[:50] + ["other"] + words[51:], words[:10] + ["a"] + words[11:50] + ["b"] + words[51:90] + ["c"] + words[91:]
