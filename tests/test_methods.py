@@ -12,17 +12,31 @@ from deepsample.functions.draws import draw_key, global_rank, srs
 from deepsample.operators import drilldown, estimators, graph, neighborhood, neighbors, subspace
 from deepsample.queries import QUERIES
 from deepsample.operators.neighborhood import Quantile
-from deepsample.queries.samplers import ADAPTIVE, ETA, K
+from deepsample.queries.samplers import ADAPTIVE, DEAR, ETA, K, SAMPLES
 from deepsample.sources import fixtures as fx
 from deepsample.sources.hidden import Budget, HiddenSource, InputAttr
 
 
 def test_worked_example(spark, sf):
+    """Recomputed by hand from the ten steps of the orders' prices; the last two are one network."""
+    y = {}
+    for r in fx.priced(spark, sf).collect():
+        step = min(10, 1 + int(r.y // 4500))
+        y[step] = max(y.get(step, 0.0), float(r.y))
+    assert sorted(y) == list(range(1, 11)) and [i for i in y if y[i] > DEAR] in ([9, 10], [10, 9])
+    alone, both = 1 - 9 / 10 * 8 / 9, 1 - 8 / 10 * 7 / 9
     got = {r["sample"]: r for r in QUERIES["worked_example"](spark, sf).collect()}
-    assert [got[s]["srs"] for s in ("s1", "s2", "s3", "s4")] == [1, 5.5, 500.5, 505]
-    assert [round(got[s]["ht"], 2) for s in ("s1", "s2", "s3", "s4")] == [1, 267.85, 267.85, 267.35]
-    assert [round(got[s]["ht_two_digits"], 3) for s in ("s1", "s2", "s3", "s4")] == [1, 273.473, 273.473, 272.973]
-    assert [got[s]["network_mean"] for s in ("s1", "s2", "s3", "s4")] == [1, 253, 253, 505]
+    for name, (a, b) in SAMPLES.items():
+        nets = {(y[9] + y[10], 2) if i >= 9 else (y[i], 1) for i in (a, b)}
+        assert got[name]["srs"] == pytest.approx((y[a] + y[b]) / 2, abs=1e-5)
+        assert got[name]["ht"] == pytest.approx(sum(t / (both if m == 2 else alone) for t, m in nets) / 10, abs=1e-5)
+        assert got[name]["ht_two_digits"] == pytest.approx(sum(t / ((int(100 * both) if m == 2 else int(100 * alone + 1e-9)) / 100) for t, m in nets) / 10, rel=0.06)
+        assert got[name]["network_mean"] == pytest.approx(sum((y[9] + y[10]) / 2 if i >= 9 else y[i] for i in (a, b)) / 2, abs=1e-5)
+
+
+def test_queries_that_made_up_their_rows_read_orders(spark, sf):
+    for name in ("worked_example", "bias_factor"):
+        assert any("orders.parquet" in f for f in QUERIES[name](spark, sf).inputFiles())
 
 
 def test_neighborhood_example(spark):
