@@ -242,6 +242,38 @@ def test_bias_factor_is_the_hypergeometric_sum(spark):
         assert got == pytest.approx(want)
 
 
+def test_sums_of_runs_equal_the_ranked_draws(spark):
+    from deepsample.plans import experiments as x
+
+    df = spark.range(3000).select(F.col("id").alias("key"), F.when(F.col("id") % 97 > 0, F.col("id") % 251).cast("decimal(18,4)").alias("y"), (F.col("id") % 20).alias("a"))
+    s = HiddenSource(df, (InputAttr("a"),))
+    for n in (500, 1500):
+        want = {r.run: (r.s, r.m, r.x) for r in x._run_draws(s, n, 7).groupBy("run").agg(F.sum("y").alias("s"), F.count("y").alias("m"), F.max("y").alias("x")).collect()}
+        assert {r.run: (r.s, r.m, r.x) for r in x._srs_sums(s, n, 7).collect()} == want
+        assert x.srs_runs(s, [n], 7).schema == x.srs_runs(s, [n, 5], 7).schema
+    assert x._srs_sums(s, 20, 7) is None and x._srs_sums(s, 2990, 7) is None
+
+
+def test_runs_move_no_draw_after_their_last_hit(spark):
+    df = spark.range(2000).select(F.col("id").alias("key"), (F.col("id") % 10).cast("decimal(18,4)").alias("y"), (F.col("id") % 10).alias("a"))
+    runs = spark.range(3).withColumnRenamed("id", "run")
+    s = HiddenSource(df, (InputAttr("a"),))
+    for n in (10, 1500):
+        drawn = neighborhood.initial(s, 4, n, 8.5, by_runs=runs)
+        plan = drawn._jdf.queryExecution().optimizedPlan().toString()
+        assert "l_k" in plan  # the rows are cut at the last hit before they are numbered
+        got = [(r.run, r.draw_no, r.key) for r in drawn.orderBy("run", "draw_no").collect()]
+        want = []
+        for run, rows in itertools.groupby(df.crossJoin(runs).withColumn("u", draw_key(42, "srs", "run", "key")).orderBy("run", "u", "key").collect(), lambda r: r.run):
+            hits = 0
+            for number, r in enumerate(rows, 1):
+                if hits == 4 or number > n:
+                    break
+                want.append((run, number, r.key))
+                hits += r.y > 8.5
+        assert got == want
+
+
 def test_edge_populations(spark):
     empty = HiddenSource(spark.createDataFrame([], "key long, y double, a long"), (InputAttr("a"),))
     one = HiddenSource(spark.createDataFrame([(1, 5.0, 1)], "key long, y double, a long"), (InputAttr("a"),))
