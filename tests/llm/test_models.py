@@ -39,6 +39,33 @@ def test_fit_is_the_maximum_of_the_pairwise_likelihood():
     assert ((score >= quality.CUT).sum() - y.sum()) in (0, 1) and np.array_equal(np.argsort(score), np.argsort(model.raw(x)))
 
 
+def test_slopes_in_tasks_equal_those_of_all_pairs(spark):
+    rng = np.random.default_rng(3)
+    x = rng.random((700, quality.N_FEATURES)).astype(np.float32)
+    y = (x[:, 0] + 0.3 * rng.standard_normal(700) > 0.3).astype(int)
+    rows = spark.createDataFrame([(int(a), b.tobytes()) for a, b in zip(y, x)], "y int, x binary").repartition(5)
+    for w in (np.zeros(quality.N_FEATURES), rng.standard_normal(quality.N_FEATURES)):
+        model = quality.Model(x.mean(0).astype(float), x.std(0) + 1e-3, w, 0.0, 1.0)
+        z = model.standard(x.astype(float))
+        want, got = quality.slopes(z[y == 1], z[y == 0], w), quality.slopes_of(rows, model)
+        assert np.allclose(got[0], want[0], atol=1e-6)
+        assert np.linalg.norm(got[1] - want[1]) < 0.03 * np.linalg.norm(want[1]) and np.linalg.eigvalsh(got[1]).min() > -1e-9
+
+
+def test_every_labelled_row_trains_wherever_it_is_fitted(spark, sf):
+    docs, labels = common.table(spark, sf, "documents"), common.table(spark, sf, "labels")
+    here, there = quality.train(docs, labels), quality.train(docs, labels, 20)
+    assert quality.training_rows(docs, labels).count() > 40
+    assert np.allclose(here.weights, there.weights, atol=1e-3)
+    assert np.isclose(here.threshold, there.threshold, atol=1e-3) and np.isclose(here.slope, there.slope, rtol=1e-3)
+
+
+def test_order_statistics_are_exact(spark):
+    values = [0.0] * 40 + [1e-12 * i for i in range(50)] + [float(i * i) for i in range(60)] + [-1e9]
+    scores = spark.createDataFrame([(v,) for v in values], "s double")
+    assert [quality.nth(scores, k) for k in (0, 1, 45, 60, 90, 149, 150)] == [sorted(values)[k] for k in (0, 1, 45, 60, 90, 149, 150)]
+
+
 def test_filters_equal_exact_sets_but_for_false_positives(spark, sf):
     docs = common.table(spark, sf, "documents")
     filters = langid.train(docs)
