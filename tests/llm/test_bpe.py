@@ -9,7 +9,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from deepsample.llm import bpe
+from deepsample.llm import bpe, common
 
 VOCABULARY, PATTERN = _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN
 #: Groups of three digits: a chunk that begins inside a long number is out of step until it ends.
@@ -37,6 +37,27 @@ def test_texts_that_do_not_resynchronise_at_once(spark, chunk, overlap, pattern)
     assert min(n[i] for i in (0, 1, 3, 4, 5)) >= 4 and n[6] == 1 and n[5] > n[3]  # cut again after each long pre-token
 
 
+def test_tokens_equal_digests_of_encoded_texts(spark):
+    texts = [*_texts(), "short one", "short one"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    want = bpe.digests(bpe.encode(df, VOCABULARY, PATTERN, 400, 60), VOCABULARY, PATTERN, with_ids=True)
+    got = bpe.tokens(df, VOCABULARY, PATTERN, 400, 60)
+    assert got.schema == want.schema and sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())) and got.count() == len(texts)
+    assert bpe.tokens(df.limit(0), VOCABULARY, PATTERN).count() == 0
+
+
+def test_what_is_written_takes_small_batches_and_leaves_the_session_alone(spark):
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    sizes = lambda batches: (pa.RecordBatch.from_arrays([pa.array([b.num_rows])], ["n"]) for b in batches)
+    for own in (None, "3000"):
+        if own:
+            spark.conf.set(key, own)
+        before = spark.conf.get(key)
+        got = common.materialize(spark.range(5000, numPartitions=1).mapInArrow(sizes, "n long"), "sizes")
+        assert got.agg(F.max("n"), F.sum("n")).first() == (common.BATCH_ROWS, 5000) and spark.conf.get(key) == before
+    spark.conf.unset(key)
+
+
 def test_empty_table(spark):
     df = spark.createDataFrame([], "doc_id long, text string")
     assert bpe.digests(bpe.encode(df, VOCABULARY, PATTERN), VOCABULARY, PATTERN).count() == 0
