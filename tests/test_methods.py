@@ -327,6 +327,21 @@ def test_methods_are_compared_at_equal_cost(spark, sf):
     assert all(r.direct <= r.param["budget"] for r in rows if r.method == "neighbourhood")
 
 
+def test_draws_end_with_the_last_hit_that_counts(spark, sf, monkeypatch):
+    from deepsample.plans import experiments as x
+
+    s, eta, kept = x.population(spark, sf, "skew3"), 600.0, []
+    total, initial = s.df.count(), neighborhood.initial
+    monkeypatch.setattr(neighborhood, "initial", lambda *a, **b: kept.append(initial(*a, **b)) or kept[-1])
+    want = sorted(map(tuple, x.neighborhood_runs(s, [2, 3], None, eta, 4).collect()))
+    got = sorted(map(tuple, x.neighborhood_runs(s, [2, 3], total, eta, 4).collect()))
+    assert got == want and kept[1].count() == kept[0].count() < 4 * total
+    assert kept[1].groupBy("run").agg(F.count_if("hit").alias("l")).where("l <> 3").isEmpty()
+    # Draws that reach further serve a smaller n.
+    short = sorted(map(tuple, x.neighborhood_runs(s, [2, 3], 20, eta, 4).collect()))
+    assert sorted(map(tuple, x.neighborhood_runs(s, [2, 3], 20, eta, 4, draws=kept[1]).collect())) == short != want
+
+
 def test_spending_is_the_cost_of_every_prefix(spark, sf):
     from deepsample.plans import experiments as x
 
