@@ -443,6 +443,51 @@ def test_parity_maps_miss_no_similar_pair():
         assert want <= set(got) and len(got) == len(set(got)) and (slack >= 0).all()
 
 
+def test_wide_maps_tell_long_sets_apart():
+    h = [np.sort(np.random.default_rng(seed).integers(-(2**62), 2**62, 6000)) for seed in (1, 2)]
+    h.append(np.unique(np.concatenate([h[0][:5700], h[1][:100]])))  # near h[0]
+    i, j, _ = shingledup.close(np.array([len(x) for x in h]), [shingledup.parity(x) for x in h], np.arange(3), np.zeros(3, bool))
+    assert sorted(zip(i.tolist(), j.tolist())) == [(0, 2)]
+
+
+def test_forest_spans_and_prefers():
+    rng = np.random.default_rng(3)
+    for n in (2, 5, 40):
+        i, j = (x.astype(np.int64) for x in np.triu_indices(n, 1))
+        roots = rng.integers(0, n, n)
+        apart = roots[i] != roots[j]
+        i, j = i[apart], j[apart]
+        if not len(i):
+            continue
+        order = rng.permutation(len(i))
+        up, want = {int(r): int(r) for r in roots}, set()
+
+        def find(x, up=up):
+            return x if up[x] == x else find(up[x])
+
+        for k in order.tolist():
+            a, b = find(int(roots[i[k]])), find(int(roots[j[k]]))
+            if a != b:
+                up[a] = b
+                want.add(k)
+        assert set(np.flatnonzero(shingledup.forest(roots, i, j, order)).tolist()) == want
+
+
+def test_unlike_sets_of_a_shard_need_no_rounds(spark, monkeypatch):
+    """Texts that share a passage but are unlike, each with a near copy: the maps tell them apart at the first scan."""
+    none = np.zeros(0, np.int64)
+    monkeypatch.setattr(shingledup, "frequent", lambda docs: (none, none))
+    passage, texts = [f"p{i}" for i in range(100)], {}
+    for i in range(30):
+        words = passage + [f"w{i}x{j}" for j in range(100)]
+        texts |= {2 * i: " ".join(words), 2 * i + 1: " ".join(words[:-2])}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    tested = []
+    monkeypatch.setattr(shingledup, "_similar", lambda pairs, sets, real=shingledup._similar: tested.append(pairs.count()) or real(pairs, sets))
+    assert {r.doc_id: r.component_id for r in shingledup.assign(docs).collect()} == {i: i - i % 2 for i in texts}
+    assert sum(tested) == 30 and len(tested) == 1
+
+
 def test_pipeline_drops_near_copies(spark, sf):
     words = [f"w{i}" for i in range(100)]
     near, far = words[:50] + ["other"] + words[51:], words[:10] + ["a"] + words[11:50] + ["b"] + words[51:90] + ["c"] + words[91:]
