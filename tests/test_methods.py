@@ -441,3 +441,21 @@ def test_plans_hold_no_row_at_a_time_python_and_limit_groups(spark, sf):
     assert "WindowGroupLimit" in plan and "BatchEvalPython" not in plan and "CartesianProduct" not in plan
     top = srs(s.frame(), 10)._jdf.queryExecution().executedPlan().toString()
     assert "TakeOrderedAndProject" in top
+
+
+def test_w14_gives_the_variance_of_the_estimates(spark, sf):
+    from deepsample.plans import experiments
+    from deepsample.queries import workloads
+
+    got = QUERIES["w14_variance"](spark, sf).collect()
+    assert len(got) == 12 and {r.method for r in got} == {"srs", "neighbourhood", "sub-space"}
+    assert all(r.cost_ms == pytest.approx(250 * r.direct) for r in got)
+    share = {(r.dataset, r.method, r.agg): r.rel_variance for r in QUERIES["variance_by_method"](spark, sf).collect()}
+    for name in ("sales", "skew1"):
+        exact = experiments.measures.truth(experiments.population(spark, sf, name)).first()
+        for r in got:
+            if r.dataset == name:
+                assert r.var_estimate == pytest.approx(share[name, r.method, r.agg] * exact[r.agg] ** 2, rel=1e-5, abs=1e-6 * exact[r.agg] ** 2)
+    assert any(r.var_estimate > 0 for r in got)
+    large = spark.createDataFrame([(123456789012.345,), (0.0,), (None,)], "v double").select(workloads._digits("v", "v")).collect()
+    assert [r.v for r in large] == [123456800000.0, 0.0, None]
