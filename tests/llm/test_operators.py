@@ -497,6 +497,33 @@ def test_pipeline_drops_near_copies(spark, sf):
     assert shingledup.keep_one(got.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("few", [shingledup.FEW_LINKS, 0])
+def test_pipeline_drops_what_fingerprints_or_sets_link(spark, sf, documents, monkeypatch, few):
+    monkeypatch.setattr(shingledup, "FEW_LINKS", few)
+    stage = dict(corpus_pipeline.STAGES)["simhash_near_dedup"]
+    often, tails = "x y z " * 100, [" ".join(f"{c}{i}" for c in "abcdefgh") for i in range(2)]
+    a, b, c = often + tails[0], often + tails[1], "x y z " * 4 + tails[1]  # a and b have one fingerprint, b and c one set
+    apart = _plain_fingerprint(b) ^ _plain_fingerprint(c)
+    assert _plain_fingerprint(a) == _plain_fingerprint(b) and apart.bit_count() > simhash.RADIUS
+    assert len(set(_similar_components({1: a, 2: b, 3: c}).values())) == 2
+    rows = spark.createDataFrame([(1, a), (None, b), (3, c), (4, "other")], "doc_id long, text string")
+    assert sorted(r.doc_id or 0 for r in stage(spark, rows, sf).collect()) == [0, 1, 4]
+    texts = {r.doc_id: r.text for r in documents.collect()} | {10_000: a, 10_001: b, 10_002: c, 10_003: None, 10_004: " "}
+    sets, prints = _similar_components(texts), _components({i: _plain_fingerprint(t) for i, t in texts.items()})
+    up = {i: i for i in texts}
+    for _ in texts:  # least id that either relation reaches
+        least = {}
+        for of in (sets, prints):
+            for i in texts:
+                least[id(of), of[i]] = min(up[i], least.get((id(of), of[i]), up[i]))
+        new = {i: min(least[id(sets), sets[i]], least[id(prints), prints[i]]) for i in texts}
+        if new == up:
+            break
+        up = new
+    got = stage(spark, spark.createDataFrame(list(texts.items()), "doc_id long, text string"), sf)
+    assert sorted(r.doc_id for r in got.collect()) == sorted(set(up.values()))
+
+
 # pipeline ---------------------------------------------------------------------------------------------------------
 def test_pipeline_equals_its_stages_by_brute_force(spark, sf, documents):
     stages = dict(corpus_pipeline.STAGES)
